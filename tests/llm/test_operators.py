@@ -1,0 +1,394 @@
+"""The training-data operators against plain versions, on the small tables and on awkward rows."""
+
+import hashlib
+import os
+import re
+import zlib
+from collections import defaultdict
+
+import numpy as np
+import pytest
+import xxhash
+from pyspark.sql import functions as F
+
+from phasetrace.llm import bpe, classifier, dedup, licenses, packing, quality, rlz, secrets, simhash, tokens
+from phasetrace.llm import queries as llm
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+PASSAGE = " ".join(f"w{i}" for i in range(40))
+
+
+def awkward():
+    base = " ".join(f"alpha{i % 97} beta{i % 89}" for i in range(120))
+    rows = [
+        (0, None), (1, ""), (2, " \t\n"), (3, base), (4, base), (5, base.replace("alpha3 ", "gamma ")), (6, base.replace(" ", "  ")), (7, PASSAGE),
+        (8, "start " + PASSAGE + " end"), (9, "a " * 300), (10, PASSAGE + " x " + PASSAGE), (11, "token = abcdefgh AKIA" + "B1" * 8 + " " + "0a" * 20 + " password:short"),
+        (12, "Released under the MIT License.\nmore"), (13, "é ß K İ " * 12), (14, "under the mit license under\tthe MIT license! cc-by-nc"), (15, "x" * 3000 + " " + "y" * 9),
+        (16, "<|endoftext|> a<|endoftext|>b"), (17, "secret='Zk9qR7vX2mW4tB8nL1pC6yD3' id 123e4567-e89b-12d3-a456-426614174000"), (18, base), (18, base + " tail"), (None, PASSAGE), (None, None),
+        (19, "one\x1ctwo\x85three　four"), (-5, PASSAGE), (20, "\n".join(["same line here"] * 5)),
+    ]
+    return [(i, t, "en", f"src{(i or 0) % 2}", len(t or "")) for i, t in rows]
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    clash = spark.createDataFrame(awkward(), "doc_id long, text string, lang string, source string, n_chars long")
+    return clash.withColumn("doc", F.lit(1)).withColumn("size", F.lit("x")).withColumn("node", F.lit(2)).withColumn("count", F.lit(3)).repartition(3)
+
+
+@pytest.fixture(scope="module")
+def empty(docs):
+    return docs.limit(0)
+
+
+@pytest.fixture(scope="module")
+def real(spark, sf):
+    return spark.read.parquet(f"{sf}/documents.parquet")
+
+
+def by_id(rows):
+    return sorted((tuple(r) for r in rows), key=lambda r: tuple((x is not None, x) if not isinstance(x, list) else (True, str(x)) for x in r))
+
+
+def both(docs, real):
+    return [[(r.doc_id, r.text) for r in d.select("doc_id", "text").collect()] for d in (docs, real)]
+
+
+def test_secrets(docs, real, empty):
+    enc = secrets._encoding(secrets.vocabulary_path())
+    for d in (docs, real):
+        want = []
+        for i, t in ((r.doc_id, r.text) for r in d.select("doc_id", "text").collect()):
+            t = t or ""
+            spans = [(m.start(), 0, m.end()) for m in re.finditer(r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", t, re.A) if len(m[2]) >= 8]
+            spans += [(m.start(), 1, m.end()) for m in re.finditer("AKIA[A-Z0-9]+", t) if len(m[0]) >= 16]
+            spans += [(m.start(), 2, m.end()) for m in re.finditer("[0-9a-f]+", t) if len(m[0]) >= 32]
+            base = ",".join(f"{secrets.KINDS[k]}:{a}:{b}" for a, k, b in sorted(spans))
+            want.append((i, *(sum(k == n for _, k, _ in spans) for n in range(3)), hashlib.sha256(base.encode()).hexdigest()))
+        got = secrets.secret_spans(d).collect()
+        assert by_id([(r.doc_id, r.n_assign, r.n_access, r.n_hex, r.base_sha256) for r in got]) == by_id(want)
+    assert secrets.dense("Zk9qR7vX2mW4tB8nL1pC6yD3", enc) and not secrets.dense("123e4567-e89b-12d3-a456-426614174000", enc)
+    assert not secrets.dense("internationalization2024", enc)
+    assert secrets.secret_spans(empty).count() == 0
+
+
+def test_redaction_keeps_rows_and_columns(docs):
+    out = secrets.redact(docs)
+    assert out.columns == docs.columns and out.count() == docs.count()
+    row = out.filter("doc_id = 17").first()
+    assert "Zk9qR7vX2mW4tB8nL1pC6yD3" not in row.text and "123e4567" in row.text and row.n_chars == len(row.text)
+    assert secrets.redact(out).filter("text like '%REDACTED%REDACTED%'").count() == 1
+
+
+def brute_substrings(rows, size=20):
+    seen = {}
+    words = [(i if i is not None else -(2**63), WORD.findall(t or "")) for i, t in rows]
+    for i, w in words:
+        for s in range(len(w) - size + 1):
+            key = tuple(w[s : s + size])
+            seen[key] = min(seen.get(key, (i, s)), (i, s))
+    out = []
+    for (i, _), (order, w) in zip(rows, words):
+        gone = [False] * len(w)
+        for s in range(len(w) - size + 1):
+            if seen[tuple(w[s : s + size])] < (order, s):
+                gone[s : s + size] = [True] * size
+        out.append((i, len(w), sum(gone), hashlib.sha256(" ".join(x for x, g in zip(w, gone) if not g).encode()).hexdigest()))
+    return out
+
+
+def test_substrings(docs, real, empty, spark):
+    for d, rows in zip((docs, real), both(docs, real)):
+        got = rlz.parse(d)
+        assert by_id([(r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in got.collect()]) == by_id(brute_substrings(rows))
+        assert got.filter(F.aggregate("factors", F.lit(0).cast("long"), lambda a, x: a + x.length) != F.col("n_removed")).count() == 0
+        assert got.filter(F.exists("factors", lambda x: x.length < 20)).count() == 0
+    rng = np.random.default_rng(3)
+    tangled = [(int(i), " ".join(rng.choice(list("abc"), int(rng.integers(0, 90))))) for i in rng.permutation(60)]
+    tangled += [(100 + i, tangled[i][1][: 60 + i] + " z " + tangled[i + 1][1]) for i in range(20)]
+    frame = spark.createDataFrame(tangled, "doc_id long, text string").repartition(5)
+    assert by_id([(r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in rlz.parse(frame).collect()]) == by_id(brute_substrings(tangled))
+    assert rlz.parse(empty).count() == 0
+
+
+def brute_fingerprint(text):
+    w = WORD.findall("".join(c.lower() if "A" <= c <= "Z" else c for c in text or ""))
+    if not w:
+        return 0
+    shingles = [" ".join(w[i : i + 3]) for i in range(len(w) - 2)] or [" ".join(w)]
+    h = [xxhash.xxh64_intdigest(s.encode(), 42) for s in shingles]
+    return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
+
+
+def brute_components(ids, prints, radius=3):
+    low = {i: i for i in ids}
+
+    def root(i):
+        while low[i] != i:
+            i = low[i]
+        return i
+
+    for a, x in zip(ids, prints):
+        for b, y in zip(ids, prints):
+            if (x ^ y).bit_count() <= radius:
+                r, s = sorted((root(a), root(b)))
+                low[s] = r
+    return [root(i) for i in ids]
+
+
+def test_simhash(docs, real, empty):
+    for d, rows in zip((docs, real), both(docs, real)):
+        ids = [-(2**63) if i is None else i for i, _ in rows]
+        prints = [brute_fingerprint(t) for _, t in rows]
+        want = [(i, f"{p:016x}", c) for (i, _), p, c in zip(rows, prints, brute_components(ids, prints))]
+        assert by_id(simhash.near_duplicates(d).collect()) == by_id(want)
+    assert simhash.near_duplicates(empty).count() == 0
+
+
+@pytest.mark.parametrize("run", [2048, 8])
+def test_links_of_crowded_keys(spark, monkeypatch, run):
+    monkeypatch.setattr(simhash, "RUN", run)
+    rng = np.random.default_rng(5)
+    base = int(rng.integers(0, 2**62))
+    prints = {base}
+    while len(prints) < 260:
+        x = base if rng.random() < 0.7 else int(rng.integers(0, 2**63))
+        for b in rng.integers(0, 63, int(rng.integers(0, 7))):
+            x ^= 1 << int(b)
+        prints.add(x)
+    nodes = [(i, p) for i, p in enumerate(sorted(prints))]
+    edges = simhash.links(spark.createDataFrame(nodes, "node long, fp long"))
+    got = {r.node: r.component for r in simhash.components(edges).collect()}
+    want = brute_components([i for i, _ in nodes], [p for _, p in nodes])
+    assert [got.get(i, i) for i, _ in nodes] == want
+
+
+def test_components_of_a_path(spark):
+    order = np.random.default_rng(1).permutation(300).tolist()
+    edges = [(min(a, b), max(a, b)) for a, b in zip(order, order[1:])] + [(1000, 1001)]
+    got = {r.node: r.component for r in simhash.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {i: 0 for i in range(300)} | {1000: 1000, 1001: 1000}
+
+
+def test_licenses(docs, real, empty):
+    word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+    low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    for d, rows in zip((docs, real), both(docs, real)):
+        want = []
+        for i, t in rows:
+            t = (t or "").translate(low)
+            w = word.findall(t)
+            places, labels, best = [], set(), 0.0
+            for p, label in licenses.PHRASES:
+                p = p.split()
+                at = [s for s in range(len(w) - len(p) + 1) if w[s : s + len(p)] == p]
+                places += at
+                labels |= {label} if at else set()
+            own = set(labels)
+            for line in t.split("\n"):
+                have = set(word.findall(line))
+                for label, notice in licenses.TEMPLATES:
+                    share = len(have & set(notice.split())) / len(set(notice.split()))
+                    if share >= licenses.THRESHOLD:
+                        own.add(label)
+                        best = max(best, share)
+            want.append((i, len(w), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(labels)), ",".join(sorted(own)), 1.0 if places else best))
+        got = [tuple(r)[:7] + (1.0 if r.n_base else (r.score if r.score >= licenses.THRESHOLD else 0.0),) for r in licenses.license_labels(d).collect()]
+        assert by_id(got) == by_id(want)
+    assert licenses.license_labels(empty).count() == 0
+
+
+def test_exact(docs, real, empty):
+    for d, rows in zip((docs, real), both(docs, real)):
+        groups = defaultdict(list)
+        for i, t in rows:
+            if i is not None and i != 18:
+                groups[re.sub(r"[\x20\x09-\x0D]", "", t or "")].append((-len(t or ""), i))
+        want = [(i, min(g)[1], hashlib.sha256(k.encode()).hexdigest()) for k, g in groups.items() for _, i in g]
+        got = dedup.exact_dedup(d)
+        assert got.count() == len(rows)
+        if d is real:
+            assert by_id([(r.doc_id, r.keep_id, r.text_sha256) for r in got.collect()]) == by_id(want)
+            assert by_id([(r.doc_id, r.group_size, r.kept) for r in got.collect()]) == by_id([(i, len(g), min(g)[1] == i) for g in groups.values() for _, i in g])
+        assert dedup.drop_exact(d).columns == d.columns
+    assert dedup.exact_dedup(empty).count() == 0
+
+
+def test_bpe_matches_the_library(docs, real):
+    import tokenizers
+
+    plain = tokenizers.Tokenizer.from_file(bpe.vocabulary_path())
+    fast = tokens.encoder(bpe.vocabulary_path())
+    for d, rows in zip((docs, real), both(docs, real)):
+        want = []
+        for i, t in rows:
+            ids = plain.encode(t or "", add_special_tokens=False).ids
+            assert fast.encode(t).tolist() == ids
+            want.append((i, len(ids), hashlib.sha256(np.array(ids, dtype="<u4").tobytes()).hexdigest(), hashlib.sha256(plain.decode(ids, skip_special_tokens=False).encode()).hexdigest()))
+        assert by_id(tokens.round_trip(d).collect()) == by_id(want)
+        back = tokens.decode(tokens.encode(d)).collect()
+        assert by_id([(r.doc_id, r.text) for r in back]) == by_id([(i, t or "") for i, t in rows])
+
+
+def test_automaton_reads_only_what_bpe_makes():
+    vocabulary = {c: i for i, c in enumerate("abc")}
+    merges = [("a", "a"), ("b", "c"), ("a", "b"), ("aa", "b"), ("c", "a"), ("bc", "a")]
+    for u, v in merges:
+        vocabulary[u + v] = len(vocabulary)
+    automaton = bpe.MergeAutomaton(vocabulary, merges)
+
+    def slow(word):
+        parts = list(word)
+        for u, v in merges:
+            i = 0
+            while i + 1 < len(parts):
+                if parts[i : i + 2] == [u, v]:
+                    parts[i : i + 2] = [u + v]
+                i += 1
+        return parts
+
+    rng = np.random.default_rng(2)
+    names = {i: t for t, i in vocabulary.items()}
+    for _ in range(3000):
+        word = "".join(rng.choice(list("abc"), int(rng.integers(1, 12))))
+        assert [names[i] for i in automaton.word(word.encode())] == slow(word)
+
+
+@pytest.mark.parametrize("block", [1 << 16, 7, 1])
+def test_separator_scan(docs, empty, block):
+    import tokenizers
+
+    plain = tokenizers.Tokenizer.from_file(bpe.vocabulary_path())
+    plain.encode_special_tokens = True
+    blocks, manifest = tokens.flat_files(docs, block=block)
+    got = manifest.join(tokens.separator_scan(blocks, group=3), ["file", "ordinal"]).select("doc_id", "n_tokens").collect()
+    want = [(r.doc_id, len(plain.encode(r.text or "", add_special_tokens=False).ids)) for r in docs.collect()]
+    assert by_id(got) == by_id(want)
+    assert tokens.count_tokens(empty).count() == 0
+
+
+def test_flat_files_from_disk(spark, tmp_path):
+    np.array([1, 2, 50256, 50256, 3, 4, 5], dtype="<u2").tofile(tmp_path / "a.bin")
+    np.array([7, 50256], dtype="<u2").tofile(tmp_path / "b.bin")
+    got = tokens.separator_scan(tokens.read_flat_files(spark, str(tmp_path), block=2), group=2).collect()
+    files = defaultdict(list)
+    for r in sorted(got, key=lambda r: r.ordinal):
+        files[r.file].append(r.n_tokens)
+    assert sorted(files.values()) == [[1], [2, 0, 3]]
+
+
+def test_quality(docs, real, empty):
+    for d, rows in zip((docs, real), both(docs, real)):
+        want = []
+        for i, t in rows:
+            t = t or ""
+            w = WORD.findall(t)
+            seen, dup = set(), 0
+            for line in t.split("\n"):
+                if WORD.search(line):
+                    dup += line in seen
+                    seen.add(line)
+            at = defaultdict(list)
+            for s in range(len(w) - 7):
+                at[tuple(w[s : s + 8])].append(s)
+            repeat = {j for p in at.values() if len(p) > 1 for s in p for j in range(s, s + 8)}
+            want.append((i, len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in t), dup, len(repeat), len(w) < 20 or 100 * len(repeat) > 30 * len(w)))
+        got = quality.quality_rules(d).collect()
+        assert by_id([tuple(r)[:7] for r in got]) == by_id(want)
+        assert not any(r.kept and r.base_failed for r in got)
+    assert quality.quality_rules(empty).count() == 0
+
+
+def test_common_lines_go(spark):
+    rows = [(i, f"Subscribe to our letter today please\n{'own text of this page number ' + str(i) if i % 2 else ''}", "h") for i in range(60)]
+    rows += [(100, "Subscribe to our letter today please", "other")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    left = {r.doc_id: r.words_left for r in quality.quality_rules(frame).collect()}
+    assert left[0] == 0 and left[1] == 7 and left[100] == 6
+
+
+def test_packing(docs, real, empty):
+    import tokenizers
+
+    plain = tokenizers.Tokenizer.from_file(bpe.vocabulary_path())
+    for d, rows in zip((docs, real), both(docs, real)):
+        got = packing.pack(d).collect()
+        ids = sorted(([*plain.encode(t or "", add_special_tokens=False).ids, 1] for _, t in rows), key=str)
+        sequences, total, padded = defaultdict(list), 0, 0
+        for r in got:
+            sequences[r.sequence_id].append(r)
+        for pieces in sequences.values():
+            at = 0
+            for p in sorted(pieces, key=lambda p: p.offset):
+                assert p.offset == at and p.length > 0
+                at += p.length
+            assert at <= 2048
+            total += at
+            padded += 0 if at & (at - 1) == 0 else 2048 - at
+        assert total == sum(map(len, ids))
+        if d is real:
+            assert padded < 0.02 * total
+            tables = {i: [*plain.encode(t or "", add_special_tokens=False).ids, 1] for i, t in rows}
+            ends = defaultdict(int)
+            for r in sorted(got, key=lambda r: (r.doc_id, r.start)):
+                assert r.start == ends[r.doc_id] and r.doc_tokens == len(tables[r.doc_id])
+                piece = tables[r.doc_id][r.start : r.start + r.length]
+                assert r.ids_crc32 == zlib.crc32(np.array(piece, dtype="<u4").tobytes())
+                ends[r.doc_id] += r.length
+            assert ends == {i: len(x) for i, x in tables.items()}
+    assert packing.pack(empty).count() == 0
+
+
+def test_classifier(spark, docs, empty):
+    sf = "/root/testdata/sf0.01"
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    got = classifier.quality_scores(spark.read.parquet(f"{sf}/documents.parquet"), labels).join(labels, "doc_id").collect()
+    for r in got:
+        assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and 0 <= r.score <= 1 and r.predicted == (r.score >= 0.5)
+    out = [r for r in got if r.held_out]
+    right = np.mean([r.predicted == r.quality for r in out])
+    good, bad = [r.score for r in out if r.quality], [r.score for r in out if not r.quality]
+    auc = np.mean([(g > b) + 0.5 * (g == b) for g in good for b in bad])
+    assert right > 0.95 and auc > 0.97, (right, auc)
+    assert classifier.quality_scores(docs, labels).count() == docs.count()
+    assert classifier.quality_scores(empty, labels.limit(0)).count() == 0
+    assert classifier.keep_good(docs, labels.limit(0)).count() == docs.count()
+
+
+def test_pipeline_stage_by_stage(spark, tmp_path):
+    import corpus_pipeline
+
+    sf = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    labels = {r.doc_id: r.quality for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    columns = docs.columns
+    for name, stage in corpus_pipeline.STAGES:
+        before = {r.doc_id: r for r in docs.collect()}
+        out = stage(spark, docs, sf)
+        out.write.parquet(str(tmp_path / name))
+        docs = spark.read.parquet(str(tmp_path / name))
+        if name == "harmonic_packing":
+            assert {r.doc_id for r in docs.select("doc_id").distinct().collect()} == set(before)
+            continue
+        after = {r.doc_id: r for r in docs.collect()}
+        assert docs.columns == columns
+        gone = set(before) - set(after)
+        if name == "quality_classifier":
+            assert np.mean([labels[i] == 0 for i in gone if i in labels]) > 0.9
+            assert np.mean([labels[i] == 1 for i in after if i in labels]) > 0.97
+        if name == "exact_dedup":
+            groups = defaultdict(list)
+            for i, r in before.items():
+                groups[re.sub(r"[\x20\x09-\x0D]", "", r.text)].append((-len(r.text), i))
+            assert set(after) == {min(g)[1] for g in groups.values()}
+        if name == "simhash_near_dedup":
+            ids = sorted(before)
+            assert set(after) == set(brute_components(ids, [brute_fingerprint(before[i].text) for i in ids]))
+        if name == "secret_scan":
+            assert not gone and sum(before[i].text != after[i].text for i in after) == sum("[REDACTED]" in r.text for r in after.values())
+            assert any("[REDACTED]" in r.text for r in after.values())
+
+
+def test_every_operator_has_a_query():
+    assert sorted(int(k.split("_")[0][2:]) for k in llm.queries()) == list(range(1, 11))
+    assert os.path.exists(bpe.vocabulary_path())
