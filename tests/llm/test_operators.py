@@ -202,7 +202,7 @@ def test_exact(docs, real, empty):
     for d, rows in zip((docs, real), both(docs, real)):
         groups = defaultdict(list)
         for i, t in rows:
-            if i is not None and i != 18:
+            if i is not None and (d is real or i != 18):
                 groups[re.sub(r"[\x20\x09-\x0D]", "", t or "")].append((-len(t or ""), i))
         want = [(i, min(g)[1], hashlib.sha256(k.encode()).hexdigest()) for k, g in groups.items() for _, i in g]
         got = dedup.exact_dedup(d)
