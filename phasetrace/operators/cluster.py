@@ -90,6 +90,8 @@ def medoid(points: np.ndarray, k: int, metric: str = "l1", most: int = 20_000) -
     """The k points of least summed distance to their nearest one: all choices if there are few, else improved by swaps."""
     n, d = len(points), _matrix(points, metric)
     k = min(k, n)
+    if k == n:
+        return list(range(n))
     if math.comb(n, k) <= most:
         return list(min(itertools.combinations(range(n), k), key=lambda c: (round(float(d[list(c)].min(0).sum()), 9), c)))
     chosen = farthest(points, k, metric)
