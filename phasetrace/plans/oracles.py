@@ -33,7 +33,7 @@ _QUARTER = lambda c: f"year({c}) * 4 + quarter({c})"
 TRACES = {
     "f1": _trace("lineitem", "l_suppkey", "year(l_shipdate)", LINES, "l_returnflag || l_linestatus", "l_suppkey", f"l_partkey % {P}", days("l_shipdate")),
     "f2": _trace("lineitem", "l_suppkey", _QUARTER("l_shipdate"), LINES, "l_returnflag", "l_suppkey", f"l_partkey % {P}", days("l_shipdate")),
-    "f3": _trace("events", "user_id", f"{days('ts')} // 5", "ts, event_id", "event_type", "user_id", K, "epoch_us(ts)"),
+    "f3": _trace("events", "user_id", f"({days('ts')} - 3) // 5", "ts, event_id", "event_type", "user_id", K, "epoch_us(ts)"),
     "f4": _trace("(SELECT * FROM events JOIN customer ON user_id = c_custkey JOIN nation ON c_nationkey = n_nationkey)", "n_regionkey", days("ts"), "ts, event_id", "event_type", "user_id", K, "epoch_us(ts)"),
     "f5": _trace("(SELECT * FROM orders JOIN customer ON o_custkey = c_custkey)", "c_nationkey", _QUARTER("o_orderdate"), "o_orderdate, o_orderkey", "o_orderstatus || o_orderpriority", "o_custkey", "o_custkey % 25", days("o_orderdate")),
     "conv": _trace("conversations", "conv_id", "1", "turn", "role", "conv_id", "turn", "0"),

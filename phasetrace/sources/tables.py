@@ -64,7 +64,7 @@ def _k() -> Column:
 def restless(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Users as ranks and five days as an interval: no interval repeats the one before."""
     return as_trace(
-        table(spark, sf_dir, "events"), F.col("user_id"), F.floor(_days("ts") / 5), [F.col("ts"), F.col("event_id")], F.col("event_type"), F.col("user_id"), _k(),
+        table(spark, sf_dir, "events"), F.col("user_id"), F.floor((_days("ts") - 3) / 5), [F.col("ts"), F.col("event_id")], F.col("event_type"), F.col("user_id"), _k(),
         F.unix_micros(F.col("ts").cast("timestamp")),
     )
 
