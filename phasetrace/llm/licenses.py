@@ -63,7 +63,7 @@ def license_labels(docs: DataFrame, templates=TEMPLATES, threshold: float = THRE
     of a notice's first |T| - o + 1 words (o: the overlap that is needed), at least o words of notices, and enough words
     left after the first that is shared. Only blocks that pass are intersected. The notices are a constant of the code,
     so their index is part of the expression: no exchange of texts, and copies or hot sources make no difference.
-    score is the largest share of a notice's words found in a candidate block, and 1 if a phrase stands in the text.
+    score is the largest share of a notice's words found in a block that matches it, and 1 if a phrase stands in the text.
     Null texts count as empty (no words, no labels, score 0).
     """
     notices = [(label, sorted(set(t.split()))) for label, t in templates]
@@ -102,12 +102,13 @@ def license_labels(docs: DataFrame, templates=TEMPLATES, threshold: float = THRE
             first = F.array_min(F.array_intersect(b, head))
             room = 1 + F.least(F.lit(len(t)) - F.array_position(whole, first), F.size(b) - F.array_position(b, first))
             passes = (F.size(b) >= need) & F.arrays_overlap(b, head) & (room >= need)
-            return F.when(passes, F.size(F.array_intersect(b, whole)).cast("double") / len(t)).otherwise(0.0)
+            have = F.size(F.array_intersect(b, whole))
+            return F.when(passes & (have >= need), have.cast("double") / len(t)).otherwise(0.0)
 
         return of
 
-    found = [(label, F.array_max(F.transform("sets", overlap(t, need, prefix))), need / len(t)) for label, t, need, prefix in index]
-    best = [F.when(F.size("sets") > 0, c) for _, c, _ in found]
+    found = [(label, F.array_max(F.transform("sets", overlap(t, need, prefix)))) for label, t, need, prefix in index]
+    best = [F.when(F.size("sets") > 0, c) for _, c in found]
     rows = rows.withColumn("best", F.when(F.col("sets").isNotNull(), F.array(*[F.coalesce(b, F.lit(0.0)) for b in best])))
 
     n = [F.coalesce(F.size(f"p_{i}") - 1, F.lit(0)) for i in range(len(PHRASES))]
@@ -117,7 +118,7 @@ def license_labels(docs: DataFrame, templates=TEMPLATES, threshold: float = THRE
     lasts = [F.when(c > 0, F.col("n_words") - F.size(_words(F.element_at(f"p_{i}", -1))) - len(PHRASES[i][0].split())).otherwise(long) for i, c in enumerate(n)]
     base = F.filter(F.array(*[F.when(c > 0, F.lit(label)) for c, (_, label) in zip(n, PHRASES)]), lambda x: x.isNotNull())
     own = F.filter(
-        F.array(*[F.when(F.element_at("best", i + 1) >= F.lit(need - 1e-9), F.lit(label)) for i, (label, _, need) in enumerate(found)]), lambda x: x.isNotNull()
+        F.array(*[F.when(F.element_at("best", i + 1) > 0, F.lit(label)) for i, (label, _) in enumerate(found)]), lambda x: x.isNotNull()
     )
     total = sum(n[1:], n[0]).cast("long")
     return rows.select(

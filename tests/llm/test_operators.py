@@ -193,8 +193,7 @@ def test_licenses(docs, real, empty):
                         own.add(label)
                         best = max(best, share)
             want.append((i, len(w), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(labels)), ",".join(sorted(own)), 1.0 if places else best))
-        got = [tuple(r)[:7] + (1.0 if r.n_base else (r.score if r.score >= licenses.THRESHOLD else 0.0),) for r in licenses.license_labels(d).collect()]
-        assert by_id(got) == by_id(want)
+        assert by_id(licenses.license_labels(d).collect()) == by_id(want)
     assert licenses.license_labels(empty).count() == 0
 
 
