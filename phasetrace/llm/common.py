@@ -53,7 +53,7 @@ def batch_of(schema: pa.Schema, columns: list) -> pa.RecordBatch:
     )
 
 
-def text_slices(batch: pa.RecordBatch, column: str = "text", most: int = 4 << 20):
+def text_slices(batch: pa.RecordBatch, column: str = "text", most: int = 1 << 20):
     """Slices of a batch whose texts hold about `most` bytes, a single longer text alone, so memory follows the longest text, not the batch."""
     data = batch.column(column)
     if not len(data):

@@ -51,7 +51,7 @@ class Words:
         return self.data[self.start[i] : self.end[i]].tobytes()
 
 
-def words(column: pa.Array, blank: np.ndarray = _SPACE, segment: int = 4 << 20) -> Words:
+def words(column: pa.Array, blank: np.ndarray = _SPACE, segment: int = 1 << 20) -> Words:
     """Maximal runs of bytes that aren't blank, inside each text; null texts have none."""
     column = column.cast(pa.string()).fill_null("")
     n = len(column)
