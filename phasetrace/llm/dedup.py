@@ -32,7 +32,7 @@ def exact_groups(docs: DataFrame, prefix: int = PREFIX) -> DataFrame:
         )
     )
     sizes = keys.groupBy("size").count().filter("count > 1").select("size")
-    heads = keys.join(sizes, "size", "left_semi").groupBy("size", "head").count().filter("count > 1").select("size", "head")
+    heads = keys.groupBy("size", "head").count().filter("count > 1").join(sizes, "size", "left_semi").select("size", "head")
     survivors = keys.join(heads, ["size", "head"], "left_semi").select("doc_id").distinct()
     full = cut(
         slim.join(survivors, slim.doc_id.eqNullSafe(survivors.doc_id), "left_semi").select(
