@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANK, batch_of, cut, text_slices, texts
+from .common import BLANK, batch_of, text_slices, texts
 from .words import grams, window_starts, words
 
 WINDOW, GRAM = 20, 5
@@ -147,8 +147,8 @@ def parse(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """
     rows = texts(docs).withColumn("doc", F.coalesce("doc_id", F.lit(-(2**63))))
     sequence = F.unhex(F.sha2(F.trim(F.regexp_replace(F.coalesce("text", F.lit("")), f"{BLANK}+", " ")), 256))
-    firsts = cut(rows.groupBy(sequence.alias("sequence")).agg(F.min("doc").alias("doc")).select("doc", F.lit(True).alias("is_first")))
-    flagged = rows.join(firsts.dropDuplicates(["doc"]), "doc", "left").withColumn("first_copy", F.coalesce("is_first", F.lit(False))).drop("is_first")
+    firsts = rows.groupBy(sequence.alias("sequence")).agg(F.min("doc").alias("doc")).groupBy("doc").agg(F.lit(True).alias("is_first"))
+    flagged = rows.join(firsts, "doc", "left").withColumn("first_copy", F.coalesce("is_first", F.lit(False))).drop("is_first")
     unique = flagged.filter("first_copy")
     alone = (
         unique.select("doc", "doc_id", "text").mapInArrow(_anchors(window, gram), "anchor long, doc long, at int")
