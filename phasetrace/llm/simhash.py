@@ -168,22 +168,26 @@ def links(nodes: DataFrame, radius: int = RADIUS, parts: tuple[int, ...] = PARTS
     return units.mapInArrow(run, "a long, b long").distinct()
 
 
+def _shorter(edges: DataFrame) -> DataFrame:
+    both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    least = both.groupBy("a").agg(F.min("b").alias("low")).withColumn("low", F.least("a", "low"))
+    large = both.join(least, "a").filter("b > a").select(F.col("low").alias("a"), "b").distinct()
+    lows = large.groupBy("b").agg(F.min("a").alias("low"))
+    small = large.join(lows, "b").select(F.explode(F.array(F.struct(F.col("low").alias("a"), "b"), F.struct(F.col("low").alias("a"), F.col("a").alias("b")))).alias("e")).select("e.a", "e.b")
+    return small.filter("a < b").distinct()
+
+
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, component) of every node that has a link; component is its smallest node. edges: (a, b) with a < b.
 
     Alternates two steps until nothing changes: every node points its larger neighbours to its smallest one, then its
     smaller neighbours to the smallest. Links only ever get shorter, the number of rounds grows with the logarithm of a
-    component's length, and each round's table is cut through the shared folder. Only counts reach the driver.
+    component's length, and the table is cut through the shared folder after every other round. Only counts reach the driver.
     """
     edges = cut(edges.filter("a < b").select("a", "b").distinct())
     state = None
     for _ in range(rounds):
-        both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("low")).withColumn("low", F.least("a", "low"))
-        large = both.join(least, "a").filter("b > a").select(F.col("low").alias("a"), "b").distinct()
-        lows = large.groupBy("b").agg(F.min("a").alias("low"))
-        small = large.join(lows, "b").select(F.explode(F.array(F.struct(F.col("low").alias("a"), "b"), F.struct(F.col("low").alias("a"), F.col("a").alias("b")))).alias("e")).select("e.a", "e.b")
-        edges = cut(small.filter("a < b").distinct())
+        edges = cut(_shorter(_shorter(edges)))
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if tuple(now) == state:
             break
