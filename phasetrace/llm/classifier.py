@@ -74,11 +74,12 @@ class Model:
 
 
 def fit(positive: np.ndarray, unlabelled: np.ndarray, prior: float, steps: int = 400, rate: float = 0.05, decay: float = 1e-4) -> Model:
-    """A logistic model of least non-negative unbiased risk.
+    """A linear model of least non-negative unbiased risk under the sigmoid loss, by Adam over the whole sample.
 
     The risk is prior * loss of positives as positive, plus what unlabelled texts lose as negative less prior * what positives
     lose as negative. That difference stands for the negatives' risk; where it falls below zero, the model fits noise, and
-    the step undoes it instead. Adam, over the whole sample; the same sample gives the same model.
+    the step undoes it instead. The loss is bounded, so far points don't drown that difference. The same sample gives the
+    same model.
     """
     width = positive.shape[1] if len(positive) else WIDTH
     if not len(positive) or not len(unlabelled):
@@ -88,14 +89,12 @@ def fit(positive: np.ndarray, unlabelled: np.ndarray, prior: float, steps: int =
     p, u = np.c_[p, np.ones(len(p))], np.c_[u, np.ones(len(u))]
     theta = np.zeros(width + 1)
     m, v = np.zeros_like(theta), np.zeros_like(theta)
-    soft = lambda z: np.logaddexp(0, z)
     sig = lambda z: 1 / (1 + np.exp(-np.clip(z, -30, 30)))
     for t in range(1, steps + 1):
-        zp, zu = p @ theta, u @ theta
-        negative = soft(zu).mean() - prior * soft(zp).mean()
-        down = u.T @ sig(zu) / len(u) - prior * (p.T @ sig(zp)) / len(p)
-        up = -prior * (p.T @ sig(-zp)) / len(p)
-        grad = (up + down if negative >= 0 else -down) + decay * np.r_[theta[:-1], 0]
+        sp, su = sig(p @ theta), sig(u @ theta)
+        up = -prior * (p.T @ (sp * (1 - sp))) / len(p)
+        down = u.T @ (su * (1 - su)) / len(u) + up
+        grad = (up + down if su.mean() >= prior * sp.mean() else -down) + decay * np.r_[theta[:-1], 0]
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad**2
         theta -= rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
     return Model(centre, scale, theta[:-1], float(theta[-1]))

@@ -23,13 +23,13 @@ LEAST_ASSIGN, LEAST_ACCESS, LEAST_HEX = 8, 16, 32
 KINDS = ("assign", "access", "hex", "dense")
 
 #: What the token test looks at: unbroken strings of at least this length with letters and digits.
-CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+CANDIDATE = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 #: Characters per token below which a string counts as random.
 RATIO = 2.0
 #: Known digests and identifiers: hexadecimal digests of the usual lengths, identifiers of 8-4-4-4-12 digits, dates, and plain numbers.
 _KNOWN = re.compile(
     r"(?:[0-9a-fA-F]{32}|[0-9a-fA-F]{40}|[0-9a-fA-F]{56}|[0-9a-fA-F]{64}|[0-9a-fA-F]{96}|[0-9a-fA-F]{128}"
-    r"|[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}|[0-9/_=+-]+)$"
+    r"|[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}|[0-9/_=+-]+)\Z"
 )
 _HEX32 = re.compile(r"[0-9a-f]{32,}")
 
