@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.digest import WIDTH, weighted
+from ..functions.digest import WIDTH, site_digest, weighted
 
 KEY = ["rank", "marker"]
 
@@ -79,7 +79,7 @@ def interval_signatures(trace: DataFrame, order: str = "mod10", with_params: boo
     handful of rows; numbering and digest follow on the same partitioning.
     """
     first = F.min("seq").alias("seq")
-    params = [F.bit_xor(F.xxhash64("site", "src", "dst", "dt")).alias("p")] if with_params else []
+    params = [F.bit_xor(site_digest(F.concat_ws("|", "site", "src", "dst", "dt"))).alias("p")] if with_params else []
     sites = trace.groupBy(*KEY, "site").agg(first, F.count(F.lit(1)).alias("n"), _total("src").alias("src"), _total("dst").alias("dst"), *params)
     value = F.col("site")
     if order != "none":

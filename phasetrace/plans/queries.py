@@ -742,6 +742,53 @@ def w32_nested(spark, sf_dir):
     return rsd.nest(skeletons.nested_loops(spark))
 
 
+@query
+def program_replay(spark, sf_dir):
+    """Replay of leads for their clusters against the application, for each program; both denominators."""
+    out = None
+    for name in ("bt", "lu", "sp", "ocean", "wavefront", "lu_weak"):
+        t, _ = fx.program(spark, sf_dir, name, 256 if name == "bt" else None)
+        sigs = signature.interval_signatures(t)
+        leads = fx.path_leads(cluster.at_clusterings(sigs, engine.phases_of(sigs)))
+        app = replay.app_time(t).select(F.col("total").alias("app"), F.col("total").alias("unclustered"))
+        mine = replay.lead_time(t.join(leads.select("epoch", F.col("lead").alias("rank")), "rank"), leads).select(F.col("total").alias("online"))
+        row = app.crossJoin(mine).select(F.lit(name).alias("program"), "app", "unclustered", "online", accuracy.replay(F.col("unclustered"), F.col("online")).alias("accuracy"), accuracy.replay(F.col("app"), F.col("online")).alias("accuracy_app"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query
+def program_space(spark, sf_dir):
+    """Bytes that leads and others hold in each state, for the program of three columns on 256 ranks (100 where there are fewer)."""
+    people = skeletons.customers(spark, sf_dir)
+    n = min(256, skeletons.largest_square(people))
+    t, _ = fx.program(spark, sf_dir, "bt", n)
+    sigs = signature.interval_signatures(t)
+    phases = engine.phases_of(sigs)
+    leads = fx.path_leads(cluster.at_clusterings(sigs, phases)).select("epoch", F.col("lead").alias("rank"))
+    held = cost.space(phase.retained(t, phases, leads, "C"), phases)
+    marked = held.join(leads.select("rank", F.lit(True).alias("is_lead")), "rank", "left").withColumn("is_lead", F.coalesce("is_lead", F.lit(False)))
+    return marked.groupBy("is_lead", "state").agg(F.count_distinct("rank").alias("ranks"), F.sum("bytes").alias("bytes"))
+
+
+@query
+def program_overhead(spark, sf_dir):
+    """Modelled operations on the longest path and in total, by size of the folded trace, ranks and markers: online (one clustering, one merge at
+    the end), cluster once, merge all."""
+    grid = spark.createDataFrame([(n, p, m) for n in (6, 100, 400) for p in (16, 64, 256, 1024) for m in (10, 250)], "n long, p long, markers long")
+    n, p, m, log_p, log_k = F.col("n"), F.col("p"), F.col("markers"), cost.levels(F.col("p")), cost.levels(F.lit(3))
+    return grid.select(
+        "n", "p", "markers", (m * (n + 2 * log_p) + n * log_p + 2 * n * n * log_k).alias("online"), (n + n * log_p + n * n * log_k).alias("finalize_only"), (n * n * log_p).alias("unclustered"),
+        (m * p * (n + 2) + n * p + 2 * cost.merge_ops(n, F.lit(3))).alias("online_total"), cost.merge_ops(n, p).alias("unclustered_total"),
+    )
+
+
+@query
+def marker_suggest(spark, sf_dir):
+    """Which calendar unit serves best as an interval of the lines: by the share of lead intervals."""
+    return markers.suggest({"year": fx.phases(spark, sf_dir, "f1"), "quarter": fx.phases(spark, sf_dir, "f2")}).withColumn("lead_share", F.round("lead_share", 6))
+
+
 # --- supporting operators ---------------------------------------------------------------------------------------------------
 
 

@@ -16,7 +16,7 @@ from ..functions.digest import site_digest
 @dataclass(frozen=True)
 class Skeleton:
     """classes: 1, 2 (master and workers), 3 (columns of a grid) or 9 (rows times columns). warmup: leading intervals that each show
-    a path of their own. ragged: the inner loop's count depends on the rank. skew: times grow with the rank. barriers:
+    a path of their own. ragged: the inner loop's count depends on the rank. skew: times differ between ranks. barriers:
     timesteps after which an extra barrier is called."""
 
     name: str
@@ -94,7 +94,7 @@ def trace(spark: SparkSession, ranks_of: DataFrame, ranks: int, program: Skeleto
     else:
         grid = grid.withColumn("turn", F.lit(1))
     shift = F.when(F.abs("off") == 2, F.sign("off").cast("long") * n).otherwise(F.col("off"))
-    cost = F.lit(program.work) * F.col("place") + (F.col("rank") * 7 if program.skew else F.lit(0))
+    cost = F.lit(program.work) * F.col("place") + ((F.col("rank") * 37) % 101 * 4 if program.skew else F.lit(0))
     events = grid.select("rank", "marker", (F.col("place") * 100 + F.col("turn")).cast("long").alias("seq"), "op", (F.col("rank") + shift).alias("dst"), cost.cast("long").alias("dt"))
     extra = []
     if program.warmup:

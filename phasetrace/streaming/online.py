@@ -15,9 +15,16 @@ from ..operators.phase import COLUMNS
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def read_events(spark: SparkSession, folder: str, file: str = "events.parquet") -> DataFrame:
-    """The events table as a stream, with ts as a timestamp so that it can carry a watermark."""
-    return spark.readStream.schema(EVENTS).option("pathGlobFilter", file).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+def read_events(spark: SparkSession, folder: str, file: str = "events.parquet", retries: str | None = None) -> DataFrame:
+    """The events table as a stream, with ts as a timestamp so that it can carry a watermark. retries: a delay within which an event
+    that is sent again is dropped."""
+    events = spark.readStream.schema(EVENTS).option("pathGlobFilter", file).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+    return events.withWatermark("ts", retries).dropDuplicatesWithinWatermark(["event_id"]) if retries else events
+
+
+def late_events(query: StreamingQuery) -> int:
+    """Rows that a query left out because their window was closed, as its stateful operators count them."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in (p.get("stateOperators") or []))
 
 
 def window_signatures(events: DataFrame, width: str = "5 days", start: str = "3 days", delay: str = "1 hour", slide: str | None = None, streaming: bool = True) -> DataFrame:
