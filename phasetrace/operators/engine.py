@@ -49,7 +49,7 @@ class Run:
 
 
 def phases_of(signatures: DataFrame, policy: str = "narrative") -> DataFrame:
-    return phase.machine(vote.tally(vote.changed(signatures)), policy)
+    return phase.machine(vote.count(signatures), policy)
 
 
 def pending_signatures(trace: DataFrame, phases: DataFrame, order: str) -> DataFrame:
@@ -69,7 +69,7 @@ def online(trace: DataFrame, options: Options = Options()) -> Run:
     """
     signatures = cut(signature.interval_signatures(trace, options.order))
     changes = vote.changed(signatures)
-    votes = vote.tally(changes)
+    votes = vote.count(signatures)
     phases = cut(phase.machine(votes, options.policy))
     keyed = pending_signatures(trace, phases, options.order) if options.cluster_key == "pending" else cluster.at_clusterings(signatures, phases)
     keyed = cut(keyed)

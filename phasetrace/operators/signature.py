@@ -75,8 +75,8 @@ def exact_mean(total: Column, n: Column) -> Column:
 def interval_signatures(trace: DataFrame, order: str = "mod10", with_params: bool = False, width: int = WIDTH) -> DataFrame:
     """The triple of each interval with its number of events and of distinct sites.
 
-    One exchange carries an interval's distinct sites with sums of their end-points, so an interval of a million events is a
-    handful of rows; numbering and digest follow on the same partitioning.
+    What is exchanged are an interval's distinct sites with sums of their end-points, combined before, so an interval of a
+    million events is a handful of rows; numbering and digest share one more exchange of these rows.
     """
     first = F.min("seq").alias("seq")
     params = [F.bit_xor(site_digest(F.concat_ws("|", "site", "src", "dst", "dt"))).alias("p")] if with_params else []

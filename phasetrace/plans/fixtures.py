@@ -26,7 +26,7 @@ def triples(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def votes(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return vote.tally(vote.changed(signatures(spark, sf_dir, name)))
+    return vote.count(signatures(spark, sf_dir, name))
 
 
 def phases(spark: SparkSession, sf_dir: str, name: str, policy: str = "narrative") -> DataFrame:

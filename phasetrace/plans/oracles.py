@@ -196,6 +196,7 @@ ORACLES: dict[str, str] = {
     "path_count": sql("f2", "SELECT marker, count(DISTINCT path_sig) AS n_paths FROM canonical GROUP BY marker", "canonical"),
     "path_changed": sql("f2", "SELECT * FROM changed", "changed"),
     "votes": sql("f2", "SELECT * FROM votes", "votes"),
+    "votes_grid": sql("f2", "SELECT * FROM votes", "votes"),
     "phases_narrative": sql("f1", "SELECT * FROM phases", "phases"),
     "phases_listing": sql("f2", f"SELECT {_PH} FROM r", "votes", _LIST),
     "phase_counts": sql("f2", f"SELECT {_COUNTS} FROM phases", "phases"),

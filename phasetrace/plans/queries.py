@@ -173,6 +173,12 @@ def votes(spark, sf_dir):
     return fx.votes(spark, sf_dir, "f2")
 
 
+@query
+def votes_grid(spark, sf_dir):
+    """The same votes from a row for every rank and marker."""
+    return vote.tally(vote.changed(fx.signatures(spark, sf_dir, "f2")))
+
+
 @query
 def phases_narrative(spark, sf_dir):
     return fx.phases(spark, sf_dir, "f1")

@@ -151,6 +151,16 @@ def test_hazards(spark):
         assert phase.machine(vote.tally(vote.changed(one.filter("marker = 1"))), policy).first().state == "AT"
 
 
+def test_votes_without_a_grid(spark):
+    rng = np.random.default_rng(11)
+    for _ in range(4):
+        rows = [(int(r), int(m) * 3, int(rng.integers(0, 2))) for r in range(9) for m in range(7) if rng.random() < 0.7]
+        sigs = spark.createDataFrame(rows, "rank long, marker long, path_sig long")
+        assert sorted(vote.count(sigs).collect()) == sorted(vote.tally(vote.changed(sigs)).collect())
+    empty = sigs.limit(0)
+    assert vote.count(empty).count() == 0
+
+
 def test_lead_electorate_ignores_other_ranks(spark):
     rows = [(r, m, 7 if not (r == 1 and m >= 4) else 8) for r in range(2) for m in range(1, 7)]
     changes = vote.changed(spark.createDataFrame(rows, "rank long, marker long, path_sig long"))
