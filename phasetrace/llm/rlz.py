@@ -1,10 +1,11 @@
 """Substring dedup by relative Lempel-Ziv parsing over words.
 
 The reference is everything that stands earlier: smaller doc_ids, then earlier starts. Its index holds the windows of
-`window` words that repeat anywhere, each with its first start. A document is parsed greedily: from a place whose window
-stands in the index with an earlier start, a factor is copied word by word for as long as the next window, the one that
-ends one word later, can be copied as well; at the factor's end the window across the boundary is looked up on its own,
-so factors that overlap meet. Other words are literals. Factors have `window` words at least, and are the duplicate spans.
+`window` words that repeat anywhere, each with the document that has it first. A document is parsed greedily: from a place
+whose window stands earlier, a factor is copied word by word for as long as the next window, the one that ends one word
+later, can be copied as well. Windows across a factor's end are looked up on their own, so a factor from another source may
+begin inside the one before; what factors cover together are the duplicate spans. Other words are literals. Every factor
+has `window` words at least. `sources` tells which document each factor's first window is copied from.
 
 How the index is built without comparing documents:
 
@@ -36,7 +37,7 @@ from .words import grams, window_starts, words
 WINDOW, GRAM = 20, 5
 ANCHORS = pa.schema([("anchor", pa.int64()), ("doc", pa.int64()), ("at", pa.int32())])
 WINDOWS = pa.schema([("win", pa.int64()), ("doc", pa.int64())])
-PARSED = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("factors", pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64())]))), ("kept_sha256", pa.string())])
+PARSED = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("factors", pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64()), ("head", pa.int64())]))), ("kept_sha256", pa.string())])
 
 
 def anchor_places(digest: np.ndarray, starts: np.ndarray, window: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
@@ -92,6 +93,19 @@ def _windows(window: int, gram: int):
     return run
 
 
+def greedy_factors(dup: np.ndarray, heads: np.ndarray, first: np.ndarray, window: int) -> dict[int, list[dict]]:
+    """Factors of each text from the starts of its copyable windows, in order: a factor goes on while the next start is copyable."""
+    out: dict[int, list[dict]] = {}
+    if not len(dup):
+        return out
+    text = np.searchsorted(first, dup, side="right") - 1
+    edge = np.flatnonzero((np.diff(dup) != 1) | (np.diff(text) != 0)) + 1
+    for a, b in zip([0, *edge.tolist()], [*edge.tolist(), len(dup)]):
+        i = int(text[a])
+        out.setdefault(i, []).append({"start": int(dup[a] - first[i]), "length": b - a + window - 1, "head": int(heads[a])})
+    return out
+
+
 def _parse(window: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -100,6 +114,7 @@ def _parse(window: int, gram: int):
                 n = len(part)
                 counts = np.diff(w.first)
                 copied = np.zeros(len(w.digest) + 1, dtype=np.int32)
+                dup = heads = np.zeros(0, dtype=np.int64)
                 starts, at = _candidates(w, part.column("alone").fill_null([]), window, gram)
                 if len(starts):
                     key = grams(w.digest, window)[starts]
@@ -115,7 +130,8 @@ def _parse(window: int, gram: int):
                     for d in np.unique(at):
                         mine = slice(*np.searchsorted(at, [d, d + 1]))
                         new[mine] = np.isin(key[mine], own[bounds[d] : bounds[d + 1]])
-                    dup = starts[again | ~new]
+                    found = again | ~new
+                    dup, heads = starts[found], key[found].view(np.int64)
                     np.add.at(copied, dup, 1)
                     np.add.at(copied, dup + window, -1)
                 gone = np.cumsum(copied[:-1]) > 0
@@ -123,12 +139,15 @@ def _parse(window: int, gram: int):
                 gone |= np.repeat(whole, counts)
                 sums = np.concatenate([[0], np.cumsum(gone)])
                 removed = sums[w.first[1:]] - sums[w.first[:-1]]
+                factors = greedy_factors(dup, heads, w.first, window)
                 spans, digests = [], []
                 for i in range(n):
                     a, b = w.first[i], w.first[i + 1]
-                    if removed[i]:
-                        edge = np.flatnonzero(np.diff(np.concatenate([[0], gone[a:b].astype(np.int8), [0]])))
-                        spans.append([{"start": s, "length": e - s} for s, e in edge.reshape(-1, 2).tolist()])
+                    if whole[i]:
+                        spans.append([{"start": 0, "length": b - a, "head": None}])
+                        kept = b""
+                    elif removed[i]:
+                        spans.append(factors.get(i, []))
                         kept = b" ".join([w.bytes_of(j) for j in (np.flatnonzero(~gone[a:b]) + a).tolist()])
                     else:
                         spans.append([])
@@ -139,26 +158,47 @@ def _parse(window: int, gram: int):
     return run
 
 
+WRITTEN = "doc_id long, n_words long, n_removed long, factors array<struct<start: long, length: long, head: long>>, kept_sha256 string"
+
+
+class Reference:
+    """The parts that parsing shares: rows with their first copies, places of anchors that occur once, and the index of windows."""
+
+    def __init__(self, docs: DataFrame, window: int, gram: int):
+        rows = texts(docs).withColumn("doc", F.coalesce("doc_id", F.lit(-(2**63))))
+        self.sequence = F.unhex(F.sha2(F.trim(F.regexp_replace(F.coalesce("text", F.lit("")), f"{BLANK}+", " ")), 256))
+        self.rows, self.first = rows, rows.groupBy(self.sequence.alias("sequence")).agg(F.min("doc").alias("doc"))
+        flagged = rows.join(self.first.groupBy("doc").agg(F.lit(True).alias("is_first")), "doc", "left").withColumn("first_copy", F.coalesce("is_first", F.lit(False))).drop("is_first")
+        alone = (
+            flagged.filter("first_copy").select("doc", "doc_id", "text").mapInArrow(_anchors(window, gram), "anchor long, doc long, at int")
+            .groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("doc").alias("doc"), F.min("at").alias("at"))
+            .filter("n = 1").groupBy("doc").agg(F.collect_list("at").alias("alone"))
+        )
+        self.listed = flagged.join(alone, "doc", "left")
+        self.index = self.listed.filter("first_copy").select("doc", "doc_id", "text", "alone").mapInArrow(_windows(window, gram), "win long, doc long").groupBy("win").agg(F.min("doc").alias("doc"))
+
+    def parsed(self, window: int, gram: int) -> DataFrame:
+        new = self.index.groupBy("doc").agg(F.collect_list("win").alias("firsts"))
+        done = self.listed.join(new, "doc", "left").select("doc_id", "text", "first_copy", "alone", "firsts")
+        return done.mapInArrow(_parse(window, gram), WRITTEN)
+
+
 def parse(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """(doc_id, n_words, n_removed, factors, kept_sha256) of every row of docs; factors are spans (start, length) in words.
+    """(doc_id, n_words, n_removed, factors, kept_sha256) of every row of docs; factors are (start, length) in words with the digest of
+    their first window, null for a document that is a copy as a whole.
 
     Words are runs without ASCII blanks; null texts have none. Whole texts of any length. Rows with one doc_id are
     neither earlier nor later than each other, a null doc_id counts as the smallest.
     """
-    rows = texts(docs).withColumn("doc", F.coalesce("doc_id", F.lit(-(2**63))))
-    sequence = F.unhex(F.sha2(F.trim(F.regexp_replace(F.coalesce("text", F.lit("")), f"{BLANK}+", " ")), 256))
-    firsts = rows.groupBy(sequence.alias("sequence")).agg(F.min("doc").alias("doc")).groupBy("doc").agg(F.lit(True).alias("is_first"))
-    flagged = rows.join(firsts, "doc", "left").withColumn("first_copy", F.coalesce("is_first", F.lit(False))).drop("is_first")
-    unique = flagged.filter("first_copy")
-    alone = (
-        unique.select("doc", "doc_id", "text").mapInArrow(_anchors(window, gram), "anchor long, doc long, at int")
-        .groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("doc").alias("doc"), F.min("at").alias("at"))
-        .filter("n = 1").groupBy("doc").agg(F.collect_list("at").alias("alone"))
-    )
-    listed = flagged.join(alone, "doc", "left")
-    new = (
-        listed.filter("first_copy").select("doc", "doc_id", "text", "alone").mapInArrow(_windows(window, gram), "win long, doc long")
-        .groupBy("win").agg(F.min("doc").alias("doc")).groupBy("doc").agg(F.collect_list("win").alias("firsts"))
-    )
-    done = listed.join(new, "doc", "left").select("doc_id", "text", "first_copy", "alone", "firsts")
-    return done.mapInArrow(_parse(window, gram), "doc_id long, n_words long, n_removed long, factors array<struct<start: long, length: long>>, kept_sha256 string")
+    return Reference(docs, window, gram).parsed(window, gram)
+
+
+def sources(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
+    """(doc_id, start, length, source): each factor with the document that is the first to have its first window (for whole copies: the
+    words of all of it). One row for each factor is joined with the index, so it is as large as the parse, not as the corpus."""
+    reference = Reference(docs, window, gram)
+    factors = reference.parsed(window, gram).select("doc_id", F.explode("factors").alias("f")).select("doc_id", "f.start", "f.length", "f.head")
+    copied = factors.filter("head is not null").join(reference.index.select(F.col("win").alias("head"), F.col("doc").alias("source")), "head").drop("head")
+    whole = factors.filter("head is null").drop("head")
+    own = reference.rows.select("doc_id", reference.sequence.alias("sequence")).join(reference.first.withColumnRenamed("doc", "source"), "sequence").filter(~F.col("doc_id").eqNullSafe(F.col("source"))).drop("sequence")
+    return copied.unionByName(whole.join(own, "doc_id"))

@@ -101,8 +101,9 @@ def test_substrings(docs, real, empty, spark):
     for d, rows in zip((docs, real), both(docs, real)):
         got = rlz.parse(d)
         assert by_id([(r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in got.collect()]) == by_id(brute_substrings(rows))
-        assert got.filter(F.aggregate("factors", F.lit(0).cast("long"), lambda a, x: a + x.length) != F.col("n_removed")).count() == 0
-        assert got.filter(F.exists("factors", lambda x: x.length < 20)).count() == 0
+        for r in got.collect():
+            covered = {w for f in r.factors for w in range(f.start, f.start + f.length)}
+            assert len(covered) == r.n_removed and all(f.length >= 20 for f in r.factors)
     rng = np.random.default_rng(3)
     tangled = [(int(i), " ".join(rng.choice(list("abc"), int(rng.integers(0, 90))))) for i in rng.permutation(60)]
     tangled += [(100 + i, tangled[i][1][: 60 + i] + " z " + tangled[i + 1][1]) for i in range(20)]
@@ -111,6 +112,16 @@ def test_substrings(docs, real, empty, spark):
     assert rlz.parse(empty).count() == 0
 
 
+def test_sources_stand_earlier(real):
+    words = {r.doc_id: WORD.findall(r.text or "") for r in real.collect()}
+    rows = rlz.sources(real).collect()
+    assert len(rows) == sum(len(r.factors) for r in rlz.parse(real).collect()) and rows
+    for r in rows:
+        head = words[r.doc_id][r.start : r.start + 20]
+        places = [s for s in range(len(words[r.source])) if words[r.source][s : s + 20] == head]
+        assert places and (r.source, places[0]) < (r.doc_id, r.start)
+
+
 def brute_fingerprint(text):
     w = WORD.findall("".join(c.lower() if "A" <= c <= "Z" else c for c in text or ""))
     if not w:
