@@ -76,8 +76,9 @@ def license_labels(docs: DataFrame, templates=TEMPLATES, threshold: float = THRE
         need = math.ceil(threshold * len(ranks) - 1e-9)
         index.append((label, ranks, need, ranks[: len(ranks) - need + 1]))
     name = {i: w for w, i in order.items()}
-    rare = sorted({name[r] for *_, prefix in index for r in prefix})
-    hint = f"(?i)(?<!{WORD})(?:" + "|".join(map(re.escape, rare)) + f")(?!{WORD})"
+    # words that no document has need not be looked for
+    rare = sorted({name[r] for *_, prefix in index for r in prefix if seen[name[r]]})
+    hint = f"(?i)(?<!{WORD})(?:" + "|".join(map(re.escape, rare)) + f")(?!{WORD})" if rare else "(?!)"
     rank_of = F.create_map(*[F.lit(x) for w in vocabulary for x in (w, order[w])])
 
     rows = texts(docs).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
