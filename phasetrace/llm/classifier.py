@@ -117,8 +117,8 @@ def _table(docs: DataFrame) -> DataFrame:
 
 
 def _rows(df: DataFrame) -> np.ndarray:
-    got = df.select("features").toArrow()["features"]
-    return np.array(got.to_pylist(), dtype=np.float64).reshape(-1, WIDTH)
+    got = df.select("features").toArrow()["features"].combine_chunks()
+    return got.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, WIDTH)
 
 
 def _bounded(df: DataFrame, most: int) -> DataFrame:
