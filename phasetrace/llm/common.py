@@ -58,7 +58,8 @@ def text_slices(batch: pa.RecordBatch, column: str = "text", most: int = 1 << 20
     data = batch.column(column)
     if not len(data):
         return
-    ends = np.cumsum(np.diff(np.frombuffer(data.buffers()[1], dtype=np.int32)[data.offset : data.offset + len(data) + 1]).astype(np.int64))
+    wide = np.int64 if pa.types.is_large_string(data.type) else np.int32
+    ends = np.cumsum(np.diff(np.frombuffer(data.buffers()[1], dtype=wide)[data.offset : data.offset + len(data) + 1]).astype(np.int64))
     at = 0
     while at < len(data):
         base = ends[at - 1] if at else 0

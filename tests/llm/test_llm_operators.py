@@ -399,6 +399,29 @@ def test_pipeline_stage_by_stage(spark, tmp_path):
             assert any("[REDACTED]" in r.text for r in after.values())
 
 
+def test_very_long_texts(spark, sf):
+    rng = np.random.default_rng(9)
+    letters = np.array(list("abcdefghijklmnopqrstuvwxyzé"))
+    long = " ".join("".join(rng.choice(letters, int(k))) for k in rng.integers(1, 9, 250_000))
+    rows = [(1, long), (2, long[:700_000] + "\n" + long[:700_000]), (3, "z" * 1_500_000), (4, " " * 1_200_000), (5, long)]
+    frame = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, source string").repartition(2)
+    assert by_id([(r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in rlz.parse(frame).collect()]) == by_id(brute_substrings(rows))
+    prints = {r.doc_id: r.fingerprint for r in simhash.near_duplicates(frame).collect()}
+    assert prints[1] == prints[5] == f"{simhash.fingerprint(long) % 2**64:016x}"
+    counts = {r.doc_id: r for r in quality.quality_rules(frame).collect()}
+    assert counts[1].n_words == 250_000 and counts[2].n_repeat_words > 0.99 * counts[2].n_words - 20 and counts[3].word_chars == 1_500_000
+    groups = {r.doc_id: r.keep_id for r in dedup.exact_dedup(frame).collect()}
+    assert groups == {1: 1, 2: 2, 3: 3, 4: 4, 5: 1}
+    ids = {r.doc_id: r for r in tokens.round_trip(frame).collect()}
+    assert all(ids[i].decoded_sha256 == hashlib.sha256(t.encode()).hexdigest() for i, t in rows)
+    packed = packing.pack(frame).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    counted = {r.doc_id: r.n_tokens for r in tokens.count_tokens(frame).collect()}
+    assert {r.doc_id: r.n - 1 for r in packed} == counted == {i: r.n_tokens for i, r in ids.items()}
+    for run in (secrets.secret_spans, licenses.license_labels, secrets.redact):
+        assert run(frame).count() == 5
+    assert classifier.quality_scores(frame, spark.read.parquet(f"{sf}/labels.parquet")).count() == 5
+
+
 def test_every_operator_has_a_query():
     assert sorted(int(k.split("_")[0][2:]) for k in llm.queries()) == list(range(1, 11))
     assert os.path.exists(bpe.vocabulary_path())
