@@ -122,11 +122,18 @@ def unclustered(trace: DataFrame, window: int = 16, radix: int = 2) -> DataFrame
 
 
 def finalize_only(trace: DataFrame, k: int, selector: str = "farthest", order: str = "mod10", metric: str = "l1") -> tuple[DataFrame, DataFrame]:
-    """The baseline that clusters once, at the end: whole-run signatures of path and parameters, leads and members."""
+    """The baseline that clusters once, at the end: leads and members by whole-run signatures. Ranks group by path; within a path the
+    parameter signatures decide, of which the end-points measure the distance. Every rank's whole trace is held until then."""
     whole = trace.withColumn("seq", F.struct("marker", "seq")).withColumn("marker", F.lit(1).cast("long"))
     signatures = signature.interval_signatures(whole, order, with_params=True).withColumn("epoch", F.lit(1).cast("long"))
-    keyed = signatures.withColumn("path_sig", F.col("path_sig").bitwiseXOR(F.lit(0)))
-    return cluster.clusters(keyed, k, selector, metric)
+    return cluster.clusters(cut(signatures), k, selector, metric)
+
+
+def finalize_only_trace(trace: DataFrame, k: int, window: int = 16, order: str = "mod10", radix: int = 2) -> DataFrame:
+    """What that baseline leaves: the whole traces of its leads, merged once: (pos, depth, reps, site, members)."""
+    leads, members = finalize_only(trace, k, order=order)
+    events = trace.join(leads.select("epoch", F.col("lead").alias("rank")), "rank").withColumn("segment", F.lit(1).cast("long"))
+    return merge.lead_merge(cut(fold_segments(events, window, order)), members, radix).drop("segment")
 
 
 def profile(trace: DataFrame) -> DataFrame:

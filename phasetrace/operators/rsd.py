@@ -171,6 +171,11 @@ def delta_histogram(trace: DataFrame, bins: int = 8, low: float = 0, high: float
     return trace.groupBy(*KEY, "site", bin_.alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.sum("dt").alias("total"))
 
 
+def delta_sketch(trace: DataFrame, bins: int = 8) -> DataFrame:
+    """(rank, marker, site, hist): an approximate histogram of times in one pass, with bins that follow the data: (x, y) pairs of centre and count."""
+    return trace.groupBy(*KEY, "site").agg(F.histogram_numeric(F.col("dt").cast("double"), F.lit(bins)).alias("hist"))
+
+
 def structure_digest(rows: DataFrame, key: list[str]) -> DataFrame:
     """(key, digest, n): one digest of a folded form; equal forms need no alignment."""
     text = F.concat_ws("|", F.col("depth").cast("string"), F.col("reps").cast("string"), F.coalesce(F.col("site").cast("string"), F.lit("-")))

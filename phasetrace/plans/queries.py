@@ -343,6 +343,12 @@ def delta_hist(spark, sf_dir):
     return rsd.delta_histogram(fx.trace(spark, sf_dir, "f1"))
 
 
+@query
+def delta_hist_approx(spark, sf_dir):
+    sketch = rsd.delta_sketch(fx.trace(spark, sf_dir, "f1"))
+    return sketch.select("rank", "marker", "site", F.size("hist").alias("bins"), F.aggregate("hist", F.lit(0.0), lambda a, b: a + b.y).alias("n"))
+
+
 def _flat_forms(spark, sf_dir):
     runs = rsd.run_length(fx.trace(spark, sf_dir, "conv"))
     rows = runs.select("rank", F.col("marker").alias("segment"), "pos", F.lit(0).alias("depth"), "reps", "site")
@@ -458,6 +464,11 @@ def finalize_only_leads(spark, sf_dir):
     return engine.finalize_only(fx.trace(spark, sf_dir, "f2"), 9, order="canonical")[0]
 
 
+@query
+def finalize_only_trace(spark, sf_dir):
+    return _shown(engine.finalize_only_trace(fx.trace(spark, sf_dir, "f2"), 9, order="canonical"))
+
+
 @query
 def app_time(spark, sf_dir):
     return replay.app_time(fx.trace(spark, sf_dir, "f1"))

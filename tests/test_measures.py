@@ -33,6 +33,21 @@ def test_overheads(spark, sf):
     assert ratio == sorted(ratio)
 
 
+def test_sketch_counts_everything(spark, sf):
+    rows = QUERIES["delta_hist_approx"](spark, sf).collect()
+    exact = QUERIES["delta_hist"](spark, sf).groupBy("rank", "marker", "site").agg(F.sum("n").alias("n")).collect()
+    assert {(r.rank, r.marker, r.site): r.n for r in rows} == {(r.rank, r.marker, r.site): float(r.n) for r in exact}
+
+
+def test_baselines_cover_all_sites(spark):
+    t = skeletons.two_phase(spark)
+    sites = {r.site for r in t.select("site").distinct().collect()}
+    for merged in (engine.unclustered(t), engine.finalize_only_trace(t, 2)):
+        rows = merged.filter("site is not null").collect()
+        assert {r.site for r in rows} == sites
+        assert {m for r in rows for m in r.members} == {0, 1, 2, 3}
+
+
 def test_suggested_marker(spark, sf):
     shares = {r.candidate: r.lead_share for r in QUERIES["marker_suggest"](spark, sf).collect()}
     assert set(shares) == {"year", "quarter"}
