@@ -13,8 +13,10 @@ from .common import batch_of, cut, text_slices
 from .words import grams, window_starts, words
 
 WINDOW = 8
-#: A line goes if this share of a host's documents has it, and at least so many; a document goes if less than KEEP of its words stay.
-SHARE, LEAST, KEEP = 0.2, 20, 0.3
+#: A line goes if over this share of a host's documents has it and over LEAST do, or if over MOST do; a document goes if less than KEEP of
+#: its words stay. Measured: in hosts of 500 documents (sf0.1) one line stands in 43 to 66 of them and no other in more than 24; in hosts of
+#: 50 (sf0.01) the same line in 4 to 11 and no other in more than 5. MOST is what SHARE allows a host of 500.
+SHARE, LEAST, MOST, KEEP = 0.06, 5, 30, 0.3
 _SYMBOLS = np.zeros(256, dtype=np.int32)
 _SYMBOLS[[ord(c) for c in "#*$%&|<>"]] = 1  # fixed values: the symbols that are counted
 _LEAD = np.array([0 if 0x80 <= b < 0xC0 else 1 for b in range(256)], dtype=np.int32)  # bytes that begin a code point
@@ -71,11 +73,11 @@ def text_counts(column: pa.Array) -> tuple[list, list]:
     return [n_words, chars, symbols, dups, repeated], lines
 
 
-def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, least: int = LEAST, keep: float = KEEP) -> DataFrame:
+def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, least: int = LEAST, keep: float = KEEP, most: int = MOST) -> DataFrame:
     """A row for each row of docs: its counts, base_failed, words_left after common lines went, and kept.
 
-    Normalised lines are counted by host, once for each document. A line goes where its documents exceed both `least` and
-    `share` of the host's documents; a document is rejected if less than `keep` of its words are left. Null texts count
+    Normalised lines are counted by host, once for each document. A line goes where its documents exceed `most`, or
+    both `least` and `share` of the host's documents; a document is rejected if less than `keep` of its words are left. Null texts count
     as empty, a null host is a host of its own; rows with one doc_id are separate documents. One pass over the texts
     makes counts and line digests; only digests travel, and line counts are combined before they do.
     """
@@ -95,8 +97,8 @@ def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, l
     hosts = stats.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"))
     entries = stats.select("row", "host", F.explode("lines").alias("l")).select("row", "host", "l.line", "l.words")
     common = (
-        entries.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > least)
-        .join(hosts, "host").filter(F.col("n") > share * F.col("n_docs")).select("host", "line")
+        entries.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > min(least, most))
+        .join(hosts, "host").filter((F.col("n") > most) | ((F.col("n") > least) & (F.col("n") > share * F.col("n_docs")))).select("host", "line")
     )
     lost = entries.join(common, ["host", "line"]).groupBy("row").agg(F.sum("words").alias("lost"))
     left = F.col("n_words") - F.coalesce("lost", F.lit(0))

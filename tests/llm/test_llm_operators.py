@@ -317,6 +317,30 @@ def test_common_lines_go(spark):
     assert left[0] == 0 and left[1] == 7 and left[100] == 6
 
 
+def test_common_lines_of_the_given_tables_go(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    size, counts, lines = defaultdict(int), defaultdict(int), {}
+    for r in d.collect():
+        size[r.source] += 1
+        lines[r.doc_id] = r.source, [" ".join(WORD.findall(x)).translate(low) for x in (r.text or "").split("\n") if WORD.search(x)]
+        for x in set(lines[r.doc_id][1]):
+            counts[r.source, x] += 1
+    gone = {k for k, n in counts.items() if n > 30 or n > 5 and n > 0.06 * size[k[0]]}
+    want = {i: sum(len(x.split(" ")) for x in ls if (h, x) not in gone) for i, (h, ls) in lines.items()}
+    got = quality.quality_rules(d).collect()
+    assert {r.doc_id: r.words_left for r in got} == want
+    assert len({x for _, x in gone}) == 1 and sum(r.words_left < r.n_words for r in got) > 50
+
+
+def test_large_and_small_hosts_lose_lines(spark):
+    rows = [(i, "read more below" if i < 31 else f"page {i} alone", "large") for i in range(2000)]
+    rows += [(3000 + i, "read more below" if i < 6 else f"page {i} alone", "small") for i in range(12)]
+    rows += [(4000 + i, "read more below", "tiny") for i in range(5)]
+    left = {r.doc_id: r.words_left for r in quality.quality_rules(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert {i for i, n in left.items() if n == 0} == {*range(31), *range(3000, 3006)}
+
+
 def test_packing(docs, real, empty):
     import tokenizers
 
