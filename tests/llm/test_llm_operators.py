@@ -208,6 +208,32 @@ def test_licenses(docs, real, empty):
     assert licenses.license_labels(empty).count() == 0
 
 
+MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights"""
+APACHE = """# you may not use this file except in compliance with the License.
+# You may obtain a copy of the License at
+#
+#     http://www.apache.org/licenses/LICENSE-2.0"""
+
+
+def test_wrapped_and_short_notices(spark):
+    filler = " ".join(f"word{i}" for i in range(300))
+    gpl = "This work is licensed under the GNU General Public License, version 3."
+    cc = "This work is licensed under a Creative Commons Attribution 4.0 International License"
+    cases = [
+        (f"{filler}\n{MIT}\n{filler}", "mit"), (APACHE, "apache-2"), (MIT.replace("\n", " "), "mit"), ("\n".join(MIT.split()), "mit"), (f"{filler}\n{gpl}", "gpl-3"),
+        (gpl.replace(" the ", "\n// the "), "gpl-3"), (gpl.replace("3", "2"), ""), (gpl.replace("GNU General", "Some Other"), ""), (cc, "cc-by"),
+        (cc.replace("Attribution", "Attribution-NonCommercial"), "cc-by-nc"), (cc.replace("Attribution", "\nAttribution\nNon-Commercial"), "cc-by-nc"),
+        ("Licensed under the Some License, Version 2.0", ""), ("Licensed under the Mozilla Public License, Version 2.0", "mpl-2"),
+        ("under the terms of the GNU Lesser General Public\nLicense, version 3", "lgpl-3"), ("licensed\n" + filler + "\nunder the mit\n" + filler + "\nlicense", ""), (filler, ""), (None, ""),
+    ]
+    frame = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")
+    got = {r.doc_id: r.labels for r in licenses.license_labels(frame).collect()}
+    assert got == {i: want for i, (_, want) in enumerate(cases)}
+    assert {r.labels for r in licenses.license_labels(spark.createDataFrame([(1, filler)], "doc_id long, text string")).collect()} == {""}
+
+
 def test_exact(docs, real, empty):
     for d, rows in zip((docs, real), both(docs, real)):
         groups = defaultdict(list)
