@@ -35,7 +35,7 @@ from .common import BLANK, batch_of, text_slices, texts
 from .words import grams, window_starts, words
 
 WINDOW, GRAM = 20, 5
-ANCHORS = pa.schema([("anchor", pa.int64()), ("doc", pa.int64()), ("at", pa.int32())])
+ANCHORS = pa.schema([("anchor", pa.int64()), ("doc", pa.int64()), ("text_key", pa.int64()), ("at", pa.int32())])
 WINDOWS = pa.schema([("win", pa.int64()), ("doc", pa.int64())])
 PARSED = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("factors", pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64()), ("head", pa.int64())]))), ("kept_sha256", pa.string())])
 
@@ -62,8 +62,8 @@ def _anchors(window: int, gram: int):
                 g, place = anchor_places(w.digest, starts, window, gram)
                 place = place[np.concatenate([[True], np.diff(place) != 0])]
                 at = np.searchsorted(w.first, place, side="right") - 1
-                doc = part.column("doc").to_numpy(zero_copy_only=False)[at]
-                yield batch_of(ANCHORS, [g[place].view(np.int64), doc, (place - w.first[at]).astype(np.int32)])
+                doc, key = (part.column(c).to_numpy(zero_copy_only=False)[at] for c in ("doc", "text_key"))
+                yield batch_of(ANCHORS, [g[place].view(np.int64), doc, key, (place - w.first[at]).astype(np.int32)])
 
     return run
 
@@ -165,16 +165,19 @@ class Reference:
     """The parts that parsing shares: rows with their first copies, places of anchors that occur once, and the index of windows."""
 
     def __init__(self, docs: DataFrame, window: int, gram: int):
-        rows = texts(docs).withColumn("doc", F.coalesce("doc_id", F.lit(-(2**63))))
+        rows = texts(docs).withColumn("doc", F.coalesce("doc_id", F.lit(-(2**63)))).withColumn("text_key", F.xxhash64(F.coalesce("text", F.lit(""))))
         self.sequence = F.unhex(F.sha2(F.trim(F.regexp_replace(F.coalesce("text", F.lit("")), f"{BLANK}+", " ")), 256))
         self.rows, self.first = rows, rows.groupBy(self.sequence.alias("sequence")).agg(F.min("doc").alias("doc"))
         flagged = rows.join(self.first.groupBy("doc").agg(F.lit(True).alias("is_first")), "doc", "left").withColumn("first_copy", F.coalesce("is_first", F.lit(False))).drop("is_first")
+        # places count in one text's words: rows with one doc_id, or none, are told apart by the digests of their texts
         alone = (
-            flagged.filter("first_copy").select("doc", "doc_id", "text").mapInArrow(_anchors(window, gram), "anchor long, doc long, at int")
-            .groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("doc").alias("doc"), F.min("at").alias("at"))
-            .filter("n = 1").groupBy("doc").agg(F.collect_list("at").alias("alone"))
+            flagged.filter("first_copy").select("doc", "doc_id", "text", "text_key").mapInArrow(_anchors(window, gram), "anchor long, doc long, text_key long, at int")
+            .groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("doc").alias("doc"), F.min("text_key").alias("text_key"), F.min("at").alias("at"))
+            .filter("n = 1").select("doc", "text_key", "at").repartition("doc")
+            .groupBy("doc", "text_key").agg(F.collect_list("at").alias("places")).groupBy("doc").agg(F.collect_list(F.struct("text_key", "places")).alias("texts"))
         )
-        self.listed = flagged.join(alone, "doc", "left")
+        own = F.try_element_at(F.filter("texts", lambda t: t["text_key"] == F.col("text_key")), F.lit(1))["places"]
+        self.listed = flagged.join(alone, "doc", "left").withColumn("alone", own).drop("texts", "text_key")
         self.index = self.listed.filter("first_copy").select("doc", "doc_id", "text", "alone").mapInArrow(_windows(window, gram), "win long, doc long").groupBy("win").agg(F.min("doc").alias("doc"))
 
     def parsed(self, window: int, gram: int) -> DataFrame:

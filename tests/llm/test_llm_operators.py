@@ -112,6 +112,19 @@ def test_substrings(docs, real, empty, spark):
     assert rlz.parse(empty).count() == 0
 
 
+@pytest.mark.parametrize("parts", [1, 2])
+@pytest.mark.parametrize("twice", [None, 7])
+def test_two_texts_with_one_id(spark, parts, twice):
+    long, short = " ".join(f"long{i}" for i in range(1000)), " ".join(f"short{i}" for i in range(30))
+    rows = [(twice, long), (twice, short), (1, PASSAGE), (50, "x " + PASSAGE), (51, PASSAGE + " y")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1).repartition(parts)
+    order = [(r.doc_id, r.text) for r in frame.collect()]
+    got = rlz.parse(frame).collect()
+    want = brute_substrings(order)
+    assert by_id([(r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in got]) == by_id(want)
+    assert sum(r.n_removed for r in got) == 80
+
+
 def test_sources_stand_earlier(real):
     words = {r.doc_id: WORD.findall(r.text or "") for r in real.collect()}
     rows = rlz.sources(real).collect()
