@@ -31,7 +31,7 @@ def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def harmonic_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of all documents that are left, by sequence."""
+    """The pieces of all documents that are left, by sequence, with their ids."""
     return packing.pack(docs)
 
 
@@ -48,11 +48,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Applies the stages to documents; each one's rows are written to the shared folder and read again."""
+    """Applies the stages to documents; each one's rows are written to the shared folder and read again.
+
+    The last stage writes the packed ids too; the query's rows have their digests in place of them."""
     docs = table(spark, sf_dir, "documents")
     folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
     for name, stage in STAGES:
         out = stage(spark, docs, sf_dir)
         out.write.parquet(f"{folder}/{name}")
         docs = spark.read.schema(out.schema).parquet(f"{folder}/{name}")
-    return docs
+    return docs.drop("ids")

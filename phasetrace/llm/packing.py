@@ -17,9 +17,9 @@ CAPACITY, END = 2048, 1
 #: Shortest power of two that documents are cut to; what is left of a document is shorter than this.
 SHORTEST = 64
 PIECES = pa.schema(
-    [("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64())]
+    [("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64()), ("ids", pa.list_(pa.int32()))]
 )
-WRITTEN = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
+WRITTEN = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids array<int>"
 
 
 def cuts(n: int, capacity: int = CAPACITY, shortest: int = SHORTEST) -> list[tuple[int, int]]:
@@ -46,7 +46,7 @@ class Numbers:
 
 
 def pack(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACITY, end: int = END) -> DataFrame:
-    """Packs every document's ids, closed by `end`, into sequences of at most `capacity` ids; a row for each piece.
+    """Packs every document's ids, closed by `end`, into sequences of at most `capacity` ids; a row for each piece, with its ids.
 
     Pieces fall into classes of lengths in (capacity / (k + 1), capacity / k]; a sequence of class k takes k of them.
     Each partition is a worker that fills its own sequences: no exchange, and what it holds is a few numbers for each
@@ -71,7 +71,8 @@ def pack(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACIT
                     for start, length in cuts(n, capacity):
                         k = capacity // length
                         group = waiting.setdefault(k, [])
-                        group.append([doc, start, length, zlib.crc32(flat[4 * start : 4 * (start + length)]), n])
+                        piece = flat[4 * start : 4 * (start + length)]
+                        group.append([doc, start, length, zlib.crc32(piece), n, np.frombuffer(piece, dtype="<i4")])
                         if len(group) == k:
                             rows += _placed(group, numbers.new())
                             waiting[k] = []
@@ -86,7 +87,7 @@ def pack(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACIT
 def _placed(group: list[list], sequence: int) -> list[list]:
     out, at = [], 0
     for piece in group:
-        out.append([*piece, sequence, at])
+        out.append([*piece[:5], sequence, at, piece[5]])
         at += piece[2]
     return out
 

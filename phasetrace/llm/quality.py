@@ -73,14 +73,7 @@ def text_counts(column: pa.Array) -> tuple[list, list]:
     return [n_words, chars, symbols, dups, repeated], lines
 
 
-def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, least: int = LEAST, keep: float = KEEP, most: int = MOST) -> DataFrame:
-    """A row for each row of docs: its counts, base_failed, words_left after common lines went, and kept.
-
-    Normalised lines are counted by host, once for each document. A line goes where its documents exceed `most`, or
-    both `least` and `share` of the host's documents; a document is rejected if less than `keep` of its words are left. Null texts count
-    as empty, a null host is a host of its own; rows with one doc_id are separate documents. One pass over the texts
-    makes counts and line digests; only digests travel, and line counts are combined before they do.
-    """
+def _stats(docs: DataFrame, host: str) -> DataFrame:
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col(host).cast("string"), F.lit("")).alias("host"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -93,13 +86,30 @@ def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, l
                 yield batch_of(STATS, [part.column("doc_id"), np.arange(row, row + len(part)), part.column("host"), *counts, pa.array(lines, type=STATS.field("lines").type)])
                 row += len(part)
 
-    stats = cut(plain.mapInArrow(run, "doc_id long, row long, host string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, lines array<struct<line: long, words: long>>"))
+    return cut(plain.mapInArrow(run, "doc_id long, row long, host string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, lines array<struct<line: long, words: long>>"))
+
+
+def _common_lines(stats: DataFrame, share: float, least: int, most: int) -> tuple[DataFrame, DataFrame]:
+    """Each row's lines, and the lines (host, line) that go."""
     hosts = stats.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"))
     entries = stats.select("row", "host", F.explode("lines").alias("l")).select("row", "host", "l.line", "l.words")
     common = (
         entries.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > min(least, most))
         .join(hosts, "host").filter((F.col("n") > most) | ((F.col("n") > least) & (F.col("n") > share * F.col("n_docs")))).select("host", "line")
     )
+    return entries, common
+
+
+def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, least: int = LEAST, keep: float = KEEP, most: int = MOST) -> DataFrame:
+    """A row for each row of docs: its counts, base_failed, words_left after common lines went, and kept.
+
+    Normalised lines are counted by host, once for each document. A line goes where its documents exceed `most`, or
+    both `least` and `share` of the host's documents; a document is rejected if less than `keep` of its words are left. Null texts count
+    as empty, a null host is a host of its own; rows with one doc_id are separate documents. One pass over the texts
+    makes counts and line digests; only digests travel, and line counts are combined before they do.
+    """
+    stats = _stats(docs, host)
+    entries, common = _common_lines(stats, share, least, most)
     lost = entries.join(common, ["host", "line"]).groupBy("row").agg(F.sum("words").alias("lost"))
     left = F.col("n_words") - F.coalesce("lost", F.lit(0))
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
@@ -109,4 +119,40 @@ def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, l
     )
 
 
-__all__ = ["quality_rules", "text_counts"]
+def without_common_lines(docs: DataFrame, host: str = "source", share: float = SHARE, least: int = LEAST, most: int = MOST) -> DataFrame:
+    """docs with the lines that `quality_rules` counts as common taken out of the texts; columns and rows stay, n_chars follows the text."""
+    _, common = _common_lines(_stats(docs, host), share, least, most)
+    gone = common.groupBy("host").agg(F.collect_list("line").alias("_gone")).withColumnRenamed("host", "_host")
+    schema, names = docs.schema, docs.columns
+    kinds = [names.index(c) for c in ("n_chars",) if c in names and schema[c].dataType.simpleString() in ("bigint", "int")]
+
+    def clean(text: str | None, lines: set[int]) -> str | None:
+        import xxhash
+
+        if not text or not lines:
+            return text
+        keep = [x for x in text.split("\n") if not (parts := x.encode().split()) or xxhash.xxh64_intdigest(_line_key(parts)) - (1 << 63) not in lines]
+        return "\n".join(keep)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets: dict[str, set[int]] = {}
+        for batch in batches:
+            for part in text_slices(batch, "text"):
+                hosts, lists = part.column(len(names)).to_pylist(), part.column(len(names) + 1)
+                for i, h in enumerate(hosts):
+                    if h not in sets:
+                        sets[h] = set(lists[i].as_py() or [])
+                where = names.index("text")
+                old = part.column(where).to_pylist()
+                new = [clean(t, sets[h]) for t, h in zip(old, hosts)]
+                columns = list(part.columns)[: len(names)]
+                columns[where] = pa.array(new, type=part.schema.field(where).type)
+                for i in kinds:
+                    columns[i] = pa.array([n if x == y else len(y) for x, y, n in zip(old, new, columns[i].to_pylist())], type=part.schema.field(i).type)
+                yield pa.RecordBatch.from_arrays(columns, schema=pa.schema([part.schema.field(i) for i in range(len(names))]))
+
+    keyed = docs.withColumn("_host", F.coalesce(F.col(host).cast("string"), F.lit("")))
+    return keyed.join(gone, "_host", "left").select(*names, "_host", "_gone").mapInArrow(run, schema)
+
+
+__all__ = ["quality_rules", "text_counts", "without_common_lines"]

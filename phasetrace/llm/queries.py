@@ -17,7 +17,7 @@ def op1_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rlz.parse(table(spark, sf_dir, "documents")).drop("factors")
+    return rlz.parse(table(spark, sf_dir, "documents")).drop("factors", "kept")
 
 
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -45,7 +45,7 @@ def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(table(spark, sf_dir, "documents"))
+    return packing.pack(table(spark, sf_dir, "documents")).drop("ids")
 
 
 def op10_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

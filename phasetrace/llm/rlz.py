@@ -37,7 +37,7 @@ from .words import grams, window_starts, words
 WINDOW, GRAM = 20, 5
 ANCHORS = pa.schema([("anchor", pa.int64()), ("doc", pa.int64()), ("text_key", pa.int64()), ("at", pa.int32())])
 WINDOWS = pa.schema([("win", pa.int64()), ("doc", pa.int64())])
-PARSED = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("factors", pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64()), ("head", pa.int64())]))), ("kept_sha256", pa.string())])
+PARSED = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("factors", pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64()), ("head", pa.int64())]))), ("kept_sha256", pa.string()), ("kept", pa.string())])
 
 
 def anchor_places(digest: np.ndarray, starts: np.ndarray, window: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
@@ -140,7 +140,7 @@ def _parse(window: int, gram: int):
                 sums = np.concatenate([[0], np.cumsum(gone)])
                 removed = sums[w.first[1:]] - sums[w.first[:-1]]
                 factors = greedy_factors(dup, heads, w.first, window)
-                spans, digests = [], []
+                spans, texts_left = [], []
                 for i in range(n):
                     a, b = w.first[i], w.first[i + 1]
                     if whole[i]:
@@ -152,13 +152,13 @@ def _parse(window: int, gram: int):
                     else:
                         spans.append([])
                         kept = b" ".join((part.column("text")[i].as_py() or "").encode().split())
-                    digests.append(hashlib.sha256(kept).hexdigest())
-                yield batch_of(PARSED, [part.column("doc_id"), counts, removed, pa.array(spans, type=PARSED.field("factors").type), digests])
+                    texts_left.append(kept)
+                yield batch_of(PARSED, [part.column("doc_id"), counts, removed, pa.array(spans, type=PARSED.field("factors").type), [hashlib.sha256(k).hexdigest() for k in texts_left], pa.array(texts_left, type=pa.binary()).cast(pa.string())])
 
     return run
 
 
-WRITTEN = "doc_id long, n_words long, n_removed long, factors array<struct<start: long, length: long, head: long>>, kept_sha256 string"
+WRITTEN = "doc_id long, n_words long, n_removed long, factors array<struct<start: long, length: long, head: long>>, kept_sha256 string, kept string"
 
 
 class Reference:
@@ -187,7 +187,7 @@ class Reference:
 
 
 def parse(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """(doc_id, n_words, n_removed, factors, kept_sha256) of every row of docs; factors are (start, length) in words with the digest of
+    """(doc_id, n_words, n_removed, factors, kept_sha256, kept) of every row of docs; kept is the text that is left, its words joined with one space; factors are (start, length) in words with the digest of
     their first window, null for a document that is a copy as a whole.
 
     Words are runs without ASCII blanks; null texts have none. Whole texts of any length. Rows with one doc_id are

@@ -412,6 +412,24 @@ def test_packing(docs, real, empty):
     assert packing.pack(empty).count() == 0
 
 
+def test_operators_give_their_outputs(docs, real, spark, tmp_path, monkeypatch):
+    import corpus_pipeline
+
+    for d in (docs, real):
+        for r in packing.pack(d).collect():
+            assert len(r.ids) == r.length and zlib.crc32(np.array(r.ids, dtype="<u4").tobytes()) == r.ids_crc32
+        for r in rlz.parse(d).collect():
+            assert hashlib.sha256(r.kept.encode()).hexdigest() == r.kept_sha256 and len(WORD.findall(r.kept)) == r.n_words - r.n_removed
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    out, left = quality.without_common_lines(d), {r.doc_id: r.words_left for r in quality.quality_rules(d).collect()}
+    assert out.columns == d.columns and {r.doc_id: len(WORD.findall(r.text or "")) for r in out.collect()} == left
+    assert all(r.n_chars == len(r.text or "") for r in out.collect())
+    monkeypatch.setattr(corpus_pipeline, "shared_folder", lambda spark: str(tmp_path))
+    rows = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
+    written = spark.read.parquet(f"{next(tmp_path.iterdir())}/harmonic_packing")
+    assert rows.columns == written.drop("ids").columns and written.filter("size(ids) = length").count() == rows.count() > 0
+
+
 def test_classifier(spark, docs, empty):
     sf = "/root/testdata/sf0.01"
     labels = spark.read.parquet(f"{sf}/labels.parquet")
