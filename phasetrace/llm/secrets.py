@@ -22,10 +22,13 @@ HEX = re.compile(r"[0-9a-f]+")
 LEAST_ASSIGN, LEAST_ACCESS, LEAST_HEX = 8, 16, 32
 KINDS = ("assign", "access", "hex", "dense")
 
-#: What the token test looks at: unbroken strings of at least this length with letters and digits.
+#: What the token test looks at: unbroken strings of at least this length.
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 #: Characters per token below which a string counts as random.
 RATIO = 2.0
+#: The share of that limit for strings without digits, in both cases and in one. Measured: random letters in both cases have 1.41 characters
+#: per token, in one case 1.67; of 1,200 such strings of the given tables the lowest have 1.89 and 1.60, which aren't below the limits.
+BOTH_CASES, ONE_CASE = 0.875, 0.8
 #: Known digests and identifiers: hexadecimal digests of the usual lengths, identifiers of 8-4-4-4-12 digits, dates, and plain numbers.
 _KNOWN = re.compile(
     r"(?:[0-9a-fA-F]{32}|[0-9a-fA-F]{40}|[0-9a-fA-F]{56}|[0-9a-fA-F]{64}|[0-9a-fA-F]{96}|[0-9a-fA-F]{128}"
@@ -54,9 +57,11 @@ def vocabulary_path(name: str = VOCABULARY) -> str:
 
 
 def dense(candidate: str, encoding, ratio: float = RATIO) -> bool:
-    """Does a string mix letters and digits, isn't it a known digest or identifier, and has it few characters per token?"""
-    if candidate.isalpha() or not any(c.isdigit() for c in candidate) or _KNOWN.match(candidate):
+    """Has a string that isn't a known digest, identifier or number few characters per token? Without digits the limit is stricter."""
+    if _KNOWN.match(candidate):
         return False
+    if not any(c.isdigit() for c in candidate):
+        ratio *= ONE_CASE if candidate.islower() or candidate.isupper() else BOTH_CASES
     return len(candidate) < ratio * len(encoding.encode_ordinary(candidate))
 
 

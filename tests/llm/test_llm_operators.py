@@ -72,6 +72,19 @@ def test_secrets(docs, real, empty):
     assert secrets.secret_spans(empty).count() == 0
 
 
+def test_secrets_without_digits(spark):
+    enc, rng = secrets._encoding(secrets.vocabulary_path()), np.random.default_rng(11)
+    letters = list("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ")
+    keys = ["".join(rng.choice(letters, int(n))) for n in rng.integers(20, 41, 300)]
+    assert sum(secrets.dense(k, enc) for k in keys) > 0.95 * len(keys)
+    key = next(k for k in keys if secrets.dense(k, enc))
+    plain = ["internationalization", "InternationalizationHelper", "some_long_identifier_name", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "usr/share/doc/packages", "einpfauaueinchpf", "________________"]
+    assert not any(secrets.dense(p, enc) for p in plain)
+    frame = spark.createDataFrame([(1, f"key {key} end"), (2, " ".join(plain))], "doc_id long, text string")
+    assert {r.doc_id: r.n_dense for r in secrets.secret_spans(frame).collect()} == {1: 1, 2: 0}
+    assert key not in secrets.redact(frame).filter("doc_id = 1").first().text
+
+
 def test_redaction_keeps_rows_and_columns(docs):
     out = secrets.redact(docs)
     assert out.columns == docs.columns and out.count() == docs.count()
