@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+import functools
+import operator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.lineage import cut, discard, shared_folder
+
 #: ASCII white space as a Java character class: space, tab to carriage return.
 BLANK = r"[\x20\x09-\x0D]"
 
@@ -23,23 +25,59 @@ def texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder for cut lineage: what the cluster names, else (tests) a new temporary one."""
-    context = spark.sparkContext
-    folder = context._jsc.sc().getCheckpointDir()
-    if folder.isDefined():
-        return folder.get()
-    named = context.getConf().get("spark.checkpoint.dir", None)
-    context.setCheckpointDir(named or tempfile.mkdtemp(prefix="phasetrace-"))
-    return context._jsc.sc().getCheckpointDir().get()
+#: Rows that may be broadcast: a few numbers each, so 25 MB or so. Beyond, rows are dealt out by key.
+LIGHT = 1 << 18
+#: Groups that may be called hot: those of over total / HOT rows, so there are fewer than HOT.
+HOT = 1000
+
+
+def own_text(text: Column | str = "text") -> Column:
+    """Tells rows with one doc_id apart: a digest of the text as it stands, null as empty."""
+    return F.xxhash64(F.coalesce((F.col(text) if isinstance(text, str) else text).cast("string"), F.lit("")))
+
+
+def light(table: DataFrame, most: int = LIGHT) -> DataFrame:
+    """A written table as the small side of a join with texts: broadcast if a count of its rows allows it, else hashed partition by
+    partition, so that texts are dealt out but never sorted."""
+    return F.broadcast(table) if table.count() <= most else table.hint("shuffle_hash")
+
+
+def _marked(docs: DataFrame, marks: DataFrame, how: str) -> DataFrame:
+    marks = cut(marks.select(F.col("doc_id").alias("__doc"), F.col("own").alias("__own")).distinct())
+    return docs.join(light(marks), docs["doc_id"].cast("long").eqNullSafe(F.col("__doc")) & (own_text(docs["text"]) == F.col("__own")), how)
 
 
-def cut(df: DataFrame, compression: str = "snappy") -> DataFrame:
-    """Cuts lineage through the shared folder, so that a lost executor costs nothing that was computed before."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/cut-{uuid.uuid4().hex}"
-    df.write.option("compression", compression).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """docs less the rows that `gone` (doc_id, own) names; all columns stay."""
+    return _marked(docs, gone, "left_anti")
+
+
+def only(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The rows of docs that `wanted` (doc_id, own) names."""
+    return _marked(docs, wanted, "left_semi")
+
+
+def with_groups(rows: DataFrame, groups: DataFrame, key: list[str], size: str, total: int, how: str = "inner", hot: int = HOT) -> DataFrame:
+    """rows joined with the one row of `groups` of their key; `size` is the column with a group's number of rows, `total` all rows.
+
+    A key with a large share of all rows would fill one task. Fewer than `hot` keys have over total / hot rows, so these groups are
+    broadcast, whatever the data; their rows get a salt that spreads them in the join that the other rows need.
+    """
+    least = max(total // hot, 1)
+    values = [c for c in groups.columns if c not in key]
+    few = groups.filter(F.col(size) > least).select(*[F.col(c).alias(f"__few_{c}") for c in groups.columns])
+    rest = groups.filter(F.col(size) <= least).select(*[F.col(c).alias(f"__rest_{c}") for c in groups.columns], (F.col(size) > least).cast("long").alias("__rest_salt"))
+    names = rows.columns
+    marked = rows
+    same = [F.col(k).eqNullSafe(F.col(f"__few_{k}")) for k in key]
+    marked = marked.join(F.broadcast(few), functools.reduce(operator.and_, same), "left")
+    found = F.col(f"__few_{size}").isNotNull()
+    marked = marked.withColumn("__salt", F.when(found, F.pmod(F.xxhash64(*names), F.lit(1 << 30)) + 1).otherwise(F.lit(0).cast("long")))
+    same = [F.col(k) == F.col(f"__rest_{k}") for k in key] + [F.col("__salt") == F.col("__rest_salt")]
+    out = marked.join(rest, functools.reduce(operator.and_, same), "left")
+    if how == "inner":
+        out = out.filter(found | F.col(f"__rest_{size}").isNotNull())
+    return out.select(*names, *[F.when(found, F.col(f"__few_{c}")).otherwise(F.col(f"__rest_{c}")).alias(c) for c in values])
 
 
 def hex_of_long(column: Column) -> Column:
@@ -66,3 +104,6 @@ def text_slices(batch: pa.RecordBatch, column: str = "text", most: int = 1 << 20
         to = max(at + 1, int(np.searchsorted(ends, base + most, side="right")))
         yield batch.slice(at, to - at)
         at = to
+
+
+__all__ = ["BLANK", "batch_of", "cut", "discard", "hex_of_long", "light", "only", "own_text", "shared_folder", "table", "text_slices", "texts", "with_groups", "without"]

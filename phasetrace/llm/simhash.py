@@ -11,14 +11,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch_of, cut, hex_of_long, text_slices, texts
+from .common import batch_of, cut, discard, hex_of_long, own_text, text_slices, texts, with_groups, without
 
 SHINGLE, SEED, RADIUS = 3, 42, 3
 #: Bits of the parts a fingerprint is cut into; of len(PARTS) parts, RADIUS differing bits leave len(PARTS) - RADIUS whole.
 PARTS = (13, 13, 13, 13, 12)
 #: Rows of a tile side, the longest run that isn't cut into tiles, and rows held at once.
 TILE, RUN, HELD = 512, 2048, 1 << 16
-FINGERPRINT = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
+FINGERPRINT = pa.schema([("doc_id", pa.int64()), ("own", pa.int64()), ("fp", pa.int64())])
 LINK = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
@@ -41,13 +41,13 @@ def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> i
 
 
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE, seed: int = SEED) -> DataFrame:
-    """(doc_id, fp) for every row; null and blank texts have fingerprint zero."""
+    """(doc_id, own, fp) for every row; null and blank texts have fingerprint zero. `own` tells rows with one doc_id apart."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in text_slices(batch):
-                yield batch_of(FINGERPRINT, [part.column("doc_id"), [fingerprint(t, shingle, seed) for t in part.column("text").to_pylist()]])
+                yield batch_of(FINGERPRINT, [part.column("doc_id"), part.column("own"), [fingerprint(t, shingle, seed) for t in part.column("text").to_pylist()]])
 
-    return texts(docs).mapInArrow(run, "doc_id long, fp long")
+    return texts(docs).select("doc_id", own_text().alias("own"), "text").mapInArrow(run, "doc_id long, own long, fp long")
 
 
 def forest(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -168,50 +168,69 @@ def links(nodes: DataFrame, radius: int = RADIUS, parts: tuple[int, ...] = PARTS
     return units.mapInArrow(run, "a long, b long").distinct()
 
 
-def _shorter(edges: DataFrame) -> DataFrame:
+def _shorter(edges: DataFrame, total: int) -> DataFrame:
+    """One round: every node points its larger neighbours to its smallest one, then its smaller neighbours to the smallest. A hub is one
+    key of these joins, so its edges are spread."""
     both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    least = both.groupBy("a").agg(F.min("b").alias("low")).withColumn("low", F.least("a", "low"))
-    large = both.join(least, "a").filter("b > a").select(F.col("low").alias("a"), "b").distinct()
-    lows = large.groupBy("b").agg(F.min("a").alias("low"))
-    small = large.join(lows, "b").select(F.explode(F.array(F.struct(F.col("low").alias("a"), "b"), F.struct(F.col("low").alias("a"), F.col("a").alias("b")))).alias("e")).select("e.a", "e.b")
-    return small.filter("a < b").distinct()
+    least = both.groupBy("a").agg(F.least("a", F.min("b")).alias("low"), F.count(F.lit(1)).alias("degree"))
+    large = with_groups(both, least, ["a"], "degree", 2 * total).filter("b > a").select(F.col("low").alias("a"), "b").distinct()
+    lows = large.groupBy("b").agg(F.min("a").alias("low"), F.count(F.lit(1)).alias("degree"))
+    small = with_groups(large, lows, ["b"], "degree", 2 * total)
+    ends = F.array(F.struct(F.col("low").alias("a"), "b"), F.struct(F.col("low").alias("a"), F.col("a").alias("b")))
+    return small.select(F.explode(ends).alias("e")).select("e.a", "e.b").filter("a < b").distinct()
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, rounds: int = 120) -> DataFrame:
     """(node, component) of every node that has a link; component is its smallest node. edges: (a, b) with a < b.
 
-    Alternates two steps until nothing changes: every node points its larger neighbours to its smallest one, then its
-    smaller neighbours to the smallest. Links only ever get shorter, the number of rounds grows with the logarithm of a
-    component's length, and the table is cut through the shared folder after every other round. Only counts reach the driver.
+    Two steps alternate until nothing changes. Links only ever get shorter, the number of rounds grows with the logarithm of a
+    component's length, and the table is cut through the shared folder after each round, when the one before goes. Only counts
+    reach the driver.
     """
     edges = cut(edges.filter("a < b").select("a", "b").distinct())
     state = None
     for _ in range(rounds):
-        edges = cut(_shorter(_shorter(edges)))
-        now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if tuple(now) == state:
+        now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
+        if now == state or not now[0]:
             break
-        state = tuple(now)
+        state, before = now, edges
+        edges = cut(_shorter(before, now[0]))
+        discard(before)
     else:
         raise RuntimeError("components didn't settle")
     return edges.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("component")).unionByName(edges.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct())
 
 
-def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, seed: int = SEED, radius: int = RADIUS, parts: tuple[int, ...] = PARTS) -> DataFrame:
-    """(doc_id, fingerprint, component_id) for every row of docs.
+def _named(docs: DataFrame, shingle: int, seed: int, radius: int, parts: tuple[int, ...]) -> DataFrame:
+    """(doc_id, own, fp, best) of every row; best is the first row (absent, doc_id, own) of its component.
 
-    Rows with equal fingerprints are one node, named by the smallest doc_id. Null and blank texts share fingerprint zero
-    and are linked like any other. A doc_id that repeats keeps a row each time; a null doc_id counts as the smallest number.
+    Equal fingerprints are one node, named by the fingerprint itself, so that rows without a doc_id, or with one that repeats, never
+    stand for each other. A row's own class is looked up by its fingerprint, which a third of all rows may share.
     """
     prints = cut(fingerprints(docs, shingle, seed))
-    known = F.coalesce("doc_id", F.lit(-(2**63)))
-    nodes = cut(prints.groupBy("fp").agg(F.min(known).alias("node")))
-    found = components(links(nodes, radius, parts))
-    classes = nodes.join(found, "node", "left").select(F.col("fp").alias("of"), F.coalesce("component", "node").alias("component_id"))
-    return prints.join(classes, F.col("fp") == F.col("of")).select("doc_id", hex_of_long(F.col("fp")).alias("fingerprint"), "component_id")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("absent"), "doc_id", "own"))
+    nodes = cut(prints.groupBy("fp").agg(first.alias("first"), F.count(F.lit(1)).alias("rows")))
+    found = components(links(nodes.select(F.col("fp").alias("node"), "fp"), radius, parts))
+    classes = nodes.join(found, F.col("fp") == F.col("node"), "left").select("fp", "first", "rows", F.coalesce("component", "fp").alias("component"))
+    best = classes.groupBy("component").agg(F.min("first").alias("best"), F.count(F.lit(1)).alias("prints"))
+    named = cut(with_groups(classes, best, ["component"], "prints", nodes.count()).select("fp", "best", "rows"))
+    return with_groups(prints, named, ["fp"], "rows", prints.count())
+
+
+def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, seed: int = SEED, radius: int = RADIUS, parts: tuple[int, ...] = PARTS) -> DataFrame:
+    """(doc_id, fingerprint, component_id) for every row of docs; component_id is the smallest doc_id of the component.
+
+    Null and blank texts share fingerprint zero and are linked like any other. A doc_id that repeats keeps a row each time. A null
+    doc_id names no component, so component_id is null only where no row of it has a doc_id. An empty table gives no rows.
+    """
+    return _named(docs, shingle, seed, radius, parts).select("doc_id", hex_of_long(F.col("fp")).alias("fingerprint"), F.col("best.doc_id").alias("component_id"))
 
 
 def drop_near(docs: DataFrame) -> DataFrame:
-    """docs with one document of each component, the one with the smallest doc_id; all columns stay."""
-    gone = near_duplicates(docs).filter("doc_id <> component_id").select(F.col("doc_id").alias("__gone"))
-    return docs.join(gone, docs["doc_id"] == F.col("__gone"), "left_anti")
+    """docs with one document of each component, the one with the smallest doc_id; all columns stay.
+
+    Of rows with that doc_id and different texts one stays, by the digest of its text; rows that are equal in both are one document
+    and stay together. Null doc_ids come last.
+    """
+    named = _named(docs, SHINGLE, SEED, RADIUS, PARTS)
+    return without(docs, named.filter(~(F.col("doc_id").eqNullSafe(F.col("best.doc_id")) & (F.col("own") == F.col("best.own")))).select("doc_id", "own"))

@@ -11,7 +11,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from phasetrace.llm import bpe, classifier, dedup, licenses, packing, quality, rlz, secrets, simhash, tokens
+from phasetrace.llm import bpe, classifier, common, dedup, licenses, packing, quality, rlz, secrets, simhash, tokens
 from phasetrace.llm import queries as llm
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -175,11 +175,50 @@ def brute_components(ids, prints, radius=3):
 
 def test_simhash(docs, real, empty):
     for d, rows in zip((docs, real), both(docs, real)):
-        ids = [-(2**63) if i is None else i for i, _ in rows]
         prints = [brute_fingerprint(t) for _, t in rows]
-        want = [(i, f"{p:016x}", c) for (i, _), p, c in zip(rows, prints, brute_components(ids, prints))]
+        places = brute_components(range(len(rows)), prints)
+        want = [(i, f"{p:016x}", min((j for (j, _), q in zip(rows, places) if q == c and j is not None), default=None)) for (i, _), p, c in zip(rows, prints, places)]
         assert by_id(simhash.near_duplicates(d).collect()) == by_id(want)
-    assert simhash.near_duplicates(empty).count() == 0
+        assert_one_of_each(simhash.drop_near(d), d, places, rows)
+    assert simhash.near_duplicates(empty).count() == 0 and simhash.drop_near(empty).count() == 0
+
+
+def assert_one_of_each(out, d, groups, rows):
+    """Of each group the row with the smallest doc_id stays (null ones last), rows that are equal together; all columns stay."""
+    assert out.columns == d.columns
+    left = [(r.doc_id, r.text) for r in out.select("doc_id", "text").collect()]
+    for g in set(groups):
+        mine = [x for x, y in zip(rows, groups) if y == g]
+        kept = [x for x in mine if x in left]
+        least = min(((i is None, i or 0) for i, _ in mine))
+        assert kept and len(set(kept)) == 1 and (kept[0][0] is None, kept[0][0] or 0) == least, (mine, kept)
+        assert left.count(kept[0]) == mine.count(kept[0])
+
+
+def test_dedup_of_rows_with_one_id(spark):
+    unique = "long unique text of many words which stands alone here " * 3
+    rows = [(0, "short one"), (1, unique), (1, "short one"), (None, "short one"), (None, unique + "tail"), (None, None), (None, ""), (2, " "), (3, "ab c"), (3, "a bc"), (4, "abc"), (5, "other words than these"), (5, "other words than these")]
+    for parts in (1, 3):
+        frame = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, own string").repartition(parts)
+        keys = [re.sub(r"[\x20\x09-\x0D]", "", t or "") for _, t in rows]
+        got = by_id((r.doc_id, r.group_size, r.text_sha256) for r in dedup.exact_dedup(frame).collect())
+        assert got == by_id((i, keys.count(k), hashlib.sha256(k.encode()).hexdigest()) for (i, _), k in zip(rows, keys))
+        left = [(r.doc_id, r.text) for r in dedup.drop_exact(frame).collect()]
+        want = [(0, "short one"), (1, unique), (None, unique + "tail"), (2, " "), (5, "other words than these"), (5, "other words than these")]
+        assert by_id(x for x in left if x[0] != 3) == by_id(want) and len([x for x in left if x[0] == 3]) == 1
+        prints = [brute_fingerprint(t) for _, t in rows]
+        assert_one_of_each(simhash.drop_near(frame), frame, brute_components(range(len(rows)), prints), rows)
+
+
+@pytest.mark.parametrize("hot", [1000, 3])
+def test_joins_with_few_large_groups(spark, hot):
+    rows = [(k, i) for k, n in (("a", 40), ("b", 7), ("c", 1), ("d", 0)) for i in range(n)] + [("none", 0)]
+    frame = spark.createDataFrame(rows, "k string, i long")
+    groups = spark.createDataFrame([("a", 40, "A"), ("b", 7, "B"), ("c", 1, "C"), ("d", 0, "D")], "k string, n long, name string")
+    got = sorted(map(tuple, common.with_groups(frame, groups, ["k"], "n", len(rows), "left", hot).collect()))
+    want = sorted((k, i, *({"a": (40, "A"), "b": (7, "B"), "c": (1, "C")}.get(k, (None, None)))) for k, i in rows)
+    assert got == want
+    assert common.with_groups(frame, groups, ["k"], "n", len(rows), "inner", hot).count() == 48
 
 
 @pytest.mark.parametrize("run", [2048, 8])
@@ -264,16 +303,15 @@ def test_exact(docs, real, empty):
     for d, rows in zip((docs, real), both(docs, real)):
         groups = defaultdict(list)
         for i, t in rows:
-            if i is not None and (d is real or i != 18):
-                groups[re.sub(r"[\x20\x09-\x0D]", "", t or "")].append((-len(t or ""), i))
-        want = [(i, min(g)[1], hashlib.sha256(k.encode()).hexdigest()) for k, g in groups.items() for _, i in g]
+            groups[re.sub(r"[\x20\x09-\x0D]", "", t or "")].append((-len(t or ""), i is None, i or 0, i))
+        want = [(i, min(g)[3], len(g), hashlib.sha256(k.encode()).hexdigest()) for k, g in groups.items() for _, _, _, i in g]
         got = dedup.exact_dedup(d)
-        assert got.count() == len(rows)
+        assert by_id([(r.doc_id, r.keep_id, r.group_size, r.text_sha256) for r in got.collect()]) == by_id(want)
         if d is real:
-            assert by_id([(r.doc_id, r.keep_id, r.text_sha256) for r in got.collect()]) == by_id(want)
-            assert by_id([(r.doc_id, r.group_size, r.kept) for r in got.collect()]) == by_id([(i, len(g), min(g)[1] == i) for g in groups.values() for _, i in g])
-        assert dedup.drop_exact(d).columns == d.columns
-    assert dedup.exact_dedup(empty).count() == 0
+            assert {(r.doc_id, r.kept) for r in got.collect()} == {(i, min(g)[3] == i) for g in groups.values() for _, _, _, i in g}
+        out = dedup.drop_exact(d)
+        assert out.columns == d.columns and out.count() == got.filter("kept").count() == len(groups)
+    assert dedup.exact_dedup(empty).count() == 0 and dedup.drop_exact(empty).count() == 0
 
 
 def test_bpe_matches_the_library(docs, real):
@@ -311,6 +349,9 @@ def test_automaton_reads_only_what_bpe_makes():
 
     rng = np.random.default_rng(2)
     names = {i: t for t, i in vocabulary.items()}
+    automaton.most = 40  # the table begins anew now and then
+    long = "".join(rng.choice(list("abc"), 6000))
+    assert [names[i] for i in automaton.word(long.encode())] == slow(long) and len(automaton.reading) <= 42
     for _ in range(3000):
         word = "".join(rng.choice(list("abc"), int(rng.integers(1, 12))))
         assert [names[i] for i in automaton.word(word.encode())] == slow(word)
@@ -337,6 +378,13 @@ def test_flat_files_from_disk(spark, tmp_path):
     for r in sorted(got, key=lambda r: r.ordinal):
         files[r.file].append(r.n_tokens)
     assert sorted(files.values()) == [[1], [2, 0, 3]]
+    wide = tmp_path / "wide"
+    wide.mkdir()
+    np.array([70000, 115792, 5, 50256], dtype="<u4").tofile(wide / "c.bin")  # 115792 is 50256 modulo 65536
+    got = tokens.separator_scan(tokens.read_flat_files(spark, str(wide), width=4, block=3), group=2, width=4).collect()
+    assert [r.n_tokens for r in got] == [3]
+    with pytest.raises(OverflowError):
+        tokens._packed(np.array([70000]), 2)
 
 
 def test_quality(docs, real, empty):
