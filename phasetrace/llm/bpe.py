@@ -1,24 +1,30 @@
-"""Byte-level BPE by an automaton over tokens.
-
-The automaton begins as one state that accepts every sequence of single bytes. Each merge (u, v) is a gadget: where u
-and then v could be read, the state after u is replaced by a copy that can't read v, and an arc for the new token uv
-goes to where v led. A sequence of tokens is what BPE makes of a word if and only if the automaton reads it, and it
-reads just one sequence for each word. States are kept as what each copy removed: a state is named by the token that
-led to it, its removed arcs are the merges whose left token ends that token while it still stood alone, and an arc
-exists if none of the tokens that begin its label was removed before the label was made. The resulting transition
-table is filled as it is used.
+"""Byte-level BPE by a deterministic automaton.
+
+Compilation begins with one state that accepts every sequence of single bytes. Each merge (u, v) is a gadget: where u and then
+v could be read, the state after u is replaced by a copy that can't read v, and an arc for the new token uv goes to where v
+led. A sequence of tokens is what BPE makes of a word if and only if what the gadgets leave reads it, and it reads just one
+sequence for each word, so each prefix of a word has one sequence too. Gadgets are kept as what each copy removed: a state is
+named by the token that led to it, and an arc exists if none of the tokens that begin its label was removed before the label
+was made.
+
+Words come as bytes, so these arcs, whose labels are tokens, are made deterministic over bytes: a state of the table is the set of
+arcs that are being read, each as the token before it and the place in the tree of labels, and it tells which token ends
+here. A word is one table look-up for each byte; the tokens are then the ones that end at the word's end, at that token's
+beginning, and so on. No arc is tried and taken back. Of the table those rows exist that some word has needed.
 """
 
 from __future__ import annotations
 
 import functools
 import json
+from array import array
 from collections.abc import Iterable
 
 import numpy as np
 import regex
 
 _LATE = 1 << 60
+_LONG_WORD = 4096
 #: Fixed value: the pattern by which byte-level BPE splits texts before merging.
 SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
 
@@ -30,10 +36,20 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
+class _Moves(dict):
+    """state << 8 | byte -> state; a row that isn't there yet is filled in."""
+
+    def __init__(self, automaton: MergeAutomaton):
+        self.automaton = automaton
+
+    def __missing__(self, key: int) -> int:
+        return self.automaton._row(key)
+
+
 class MergeAutomaton:
     """Compiled merges. label[id] is the bytes that reading the arc of a token emits."""
 
-    def __init__(self, vocabulary: dict[str, int], merges: Iterable[tuple[str, str]], added: dict[str, int] | None = None, memo: int = 1 << 20):
+    def __init__(self, vocabulary: dict[str, int], merges: Iterable[tuple[str, str]], added: dict[str, int] | None = None, memo: int = 1 << 20, most: int = 1 << 17):
         letters = byte_letters()
         self.label: dict[int, bytes] = {i: bytes(letters[c] for c in t) for t, i in vocabulary.items()}
         self.added = dict(added or {})
@@ -49,8 +65,54 @@ class MergeAutomaton:
         for rank, (u, v) in enumerate(merges):
             self._gadget(rank, vocabulary[u], vocabulary[v], vocabulary[u + v])
         self.token = {b: i for b, i in self.token.items() if i not in self.dead}
-        self.longest = max(map(len, self.token), default=1)
         self.arcs.clear()
+        self.most = most
+        self.child: dict[int, int] = {}  # the tree of labels: place << 8 | byte -> place
+        self.ending: list[int] = [-1]  # the token whose label ends at a place
+        for label, token in self.token.items():
+            place = 0
+            for byte in label:
+                key = place << 8 | byte
+                place = self.child.get(key, 0)
+                if not place:
+                    place = self.child[key] = len(self.ending)
+                    self.ending.append(-1)
+            self.ending[place] = token
+        self.inner = {key >> 8 for key in self.child}
+        self.size = {token: len(label) for label, token in self.token.items()}
+        self.moves = _Moves(self)
+        self._begin()
+
+    def _begin(self, *states: tuple) -> None:
+        """An empty table: the first state reads an arc from the root with no token before, more are those given."""
+        self.moves.clear()
+        self.reading: list[tuple[tuple[int, int], ...]] = [((-1, 0),), *states]
+        self.ends: list[int] = [-1, *(s[-1][0] for s in states)]  # the token that ends in a state
+        self.known: dict[tuple, int] = {s: i for i, s in enumerate(self.reading)}
+
+    def _row(self, key: int) -> int:
+        """Fills in where a byte leads: every arc that is being read goes on, and of those that end here one may be read after its token."""
+        ends, arcs, byte, row = -1, [], key & 255, key
+        for before, place in self.reading[key >> 8]:
+            place = self.child.get(place << 8 | byte, 0)
+            if not place:
+                continue
+            token = self.ending[place]
+            if token >= 0 and (before < 0 or self.reads(before, token)):
+                ends = token
+            if place in self.inner:
+                arcs.append((before, place))
+        if ends < 0:
+            raise ValueError("a byte that no token spells")
+        arcs.append((ends, 0))
+        key = tuple(arcs)
+        to = self.known.get(key)
+        if to is None:
+            to = self.known[key] = len(self.reading)
+            self.reading.append(key)
+            self.ends.append(ends)
+        self.moves[row] = to
+        return to
 
     def _gadget(self, rank: int, u: int, v: int, uv: int) -> None:
         if uv in self.made or (u, v) in self.cut:
@@ -93,27 +155,29 @@ class MergeAutomaton:
 
     def word(self, word: bytes) -> tuple[int, ...]:
         """The one sequence of tokens that spells a pre-split word and that the automaton reads."""
-        whole = self.token.get(word)
-        if whole is not None:
-            return (whole,)
-        n, find, longest, reads = len(word), self.token.get, self.longest, self.reads
-        out, begins, dead = [], [], set()  # dead: places that no path reads on from; the path to a place is unique
-        at, most = 0, longest
-        while at < n:
-            last = out[-1] if out else None
-            for size in range(min(most, n - at), 0, -1):
-                token = find(word[at : at + size])
-                if token is not None and (last is None or reads(last, token)) and at + size not in dead:
-                    out.append(token)
-                    begins.append(at)
-                    at, most = at + size, longest
-                    break
-            else:
-                dead.add(at)
-                out.pop()
-                begin = begins.pop()
-                at, most = begin, at - begin - 1
-        return tuple(out)
+        moves, size, state, out = self.moves, self.size, 0, []
+        if len(self.reading) > self.most:
+            self._begin()  # bounded memory: rows are filled in anew
+        if len(word) <= _LONG_WORD:
+            ends = self.ends
+            path = [state := moves[state << 8 | byte] for byte in word]
+            at = len(word)
+            while at:
+                out.append(ends[path[at - 1]])
+                at -= size[out[-1]]
+            return tuple(reversed(out))
+        ended = array("i")
+        for byte in word:
+            state = moves[state << 8 | byte]
+            ended.append(self.ends[state])
+            if len(self.reading) > self.most:
+                self._begin(self.reading[state])
+                state = 1
+        at = len(word)
+        while at:
+            out.append(ended[at - 1])
+            at -= size[out[-1]]
+        return tuple(reversed(out))
 
 
 class _Odd(Exception):
@@ -140,7 +204,7 @@ class _Chunks(dict):
 class Codec:
     """Encodes texts as the tokenizers library does without added special tokens, and decodes."""
 
-    def __init__(self, automaton: MergeAutomaton, most: int = 400_000):
+    def __init__(self, automaton: MergeAutomaton, most: int = 1 << 18):
         self.automaton = automaton
         self.known: dict[str, bytes] = {}
         self.most = most
