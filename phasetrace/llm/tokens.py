@@ -22,7 +22,8 @@ DIGESTS = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha
 
 
 def encode(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    """(doc_id, n_tokens, ids): ids as little-endian unsigned 32-bit integers. Whole texts; null and empty ones have no ids."""
+    """(doc_id, n_tokens, ids): ids as little-endian unsigned 32-bit integers. Whole texts; null and empty ones have no ids. Every row by
+    itself, so repeated rows, null doc_ids and empty tables need no rule, and other columns don't matter."""
     path = vocabulary or bpe.vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -49,7 +50,7 @@ def decode(encoded: DataFrame, vocabulary: str | None = None) -> DataFrame:
 
 
 def round_trip(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    """Digests of each document's ids and of what they decode to, in one pass: neither ids nor texts leave the task."""
+    """Digests of each document's ids and of what they decode to, in one pass: neither ids nor texts leave the task. Rows as in `encode`."""
     path = vocabulary or bpe.vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -99,13 +100,21 @@ def encoder(path: str) -> Encoder:
 
 #: Tokens in a block of a flat file, and the id that ends a document.
 BLOCK, SEPARATOR = 1 << 16, 50256
+#: Bytes of an id in a flat file.
+WIDTH = 2
 BLOCKS = pa.schema([("file", pa.int64()), ("block", pa.int64()), ("ids", pa.binary())])
 SCANNED = pa.schema([("file", pa.int64()), ("block", pa.int64()), ("n_ids", pa.int64()), ("ends", pa.list_(pa.int64()))])
 
 
-def flat_files(docs: DataFrame, vocabulary: str | None = None, block: int = BLOCK, separator: int = SEPARATOR) -> tuple[DataFrame, DataFrame]:
-    """Writes flat token files to the shared folder, one for each partition of docs: ids as 16-bit integers, every document
-    closed by the separator, in the order of the rows. Returns blocks (file, block, ids), which know nothing of documents,
+def _typed(width: int) -> str:
+    if width not in (1, 2, 4, 8):
+        raise ValueError("ids of 1, 2, 4 or 8 bytes")
+    return f"<u{width}"
+
+
+def flat_files(docs: DataFrame, vocabulary: str | None = None, block: int = BLOCK, separator: int = SEPARATOR, width: int = WIDTH) -> tuple[DataFrame, DataFrame]:
+    """Writes flat token files to the shared folder, one for each partition of docs: ids as little-endian integers of `width` bytes, every
+    document closed by the separator, in the order of the rows. An id that `width` bytes can't hold is an error. Returns blocks (file, block, ids), which know nothing of documents,
     and the manifest (file, ordinal, doc_id). Both come from one pass, so they agree whatever is run again."""
     path = vocabulary or bpe.vocabulary_path()
     schema = pa.schema([*BLOCKS, ("doc_ids", pa.list_(pa.int64()))])
@@ -114,13 +123,14 @@ def flat_files(docs: DataFrame, vocabulary: str | None = None, block: int = BLOC
         from pyspark import TaskContext
 
         ids_of, file, number, rest, at = encoder(path), TaskContext.get().partitionId(), 0, b"", 0
-        end = np.array([separator], dtype="<u2").tobytes()
+        end = _packed(np.array([separator]), width)
         for batch in batches:
             for part in text_slices(batch):
-                flat = b"".join([rest, *[x for t in part.column("text").to_pylist() for x in (_plain_ids(ids_of, t, separator), end)]])
-                whole = len(flat) // (2 * block)
-                blocks = [flat[2 * block * i : 2 * block * (i + 1)] for i in range(whole)]
-                rest = flat[2 * block * whole :]
+                flat = b"".join([rest, *[x for t in part.column("text").to_pylist() for x in (_plain_ids(ids_of, t, separator, width), end)]])
+                size = width * block
+                whole = len(flat) // size
+                blocks = [flat[size * i : size * (i + 1)] for i in range(whole)]
+                rest = flat[size * whole :]
                 yield batch_of(schema, [[file] * (whole + 1), [at, *range(number, number + whole)], [None, *blocks], [part.column("doc_id").to_pylist(), *[None] * whole]])
                 number += whole
                 at += len(part)
@@ -132,38 +142,52 @@ def flat_files(docs: DataFrame, vocabulary: str | None = None, block: int = BLOC
     return both.filter("ids is not null").drop("doc_ids"), manifest.select("file", (F.col("from") + F.col("i")).alias("ordinal"), "doc_id")
 
 
-def _plain_ids(ids_of: Encoder, text: str | None, separator: int) -> bytes:
+def _packed(ids: np.ndarray, width: int) -> bytes:
+    if len(ids) and int(ids.max()) >= 1 << (8 * width):
+        raise OverflowError(f"id {int(ids.max())} doesn't fit {width} bytes")
+    return ids.astype(_typed(width)).tobytes()
+
+
+def _plain_ids(ids_of: Encoder, text: str | None, separator: int, width: int) -> bytes:
     """A text's ids; the separator's own string in a text is ordinary text here, or the text would end early."""
     ids = ids_of.encode(text)
     if (ids == separator).any():
         ids = np.asarray(ids_of.fast.encode_ordinary(text), dtype=np.uint32)
-    return ids.astype("<u2").tobytes()
+    return _packed(ids, width)
+
 
+def read_flat_files(spark: SparkSession, path: str, width: int = WIDTH, block: int = BLOCK) -> DataFrame:
+    """Blocks (file, block, ids) of flat files of little-endian ids of `width` bytes under a path; ids stay as they are, so the scan needs the
+    same width. Files up to the 2 GB that Spark reads as one value; larger ones are for the writer to split. A file whose size is
+    no multiple of `width` is an error."""
+    _typed(width)
 
-def read_flat_files(spark: SparkSession, path: str, width: int = 2, block: int = BLOCK) -> DataFrame:
-    """Blocks of flat files of little-endian ids of `width` bytes under a path. Files up to the 2 GB that Spark reads as one value."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for file, content in zip(batch.column("file").to_pylist(), batch.column("content")):
-                view = np.frombuffer(content.as_buffer(), dtype=f"<u{width}")
-                for i in range(0, len(view), block):
-                    yield batch_of(BLOCKS, [[file], [i // block], [view[i : i + block].astype("<u2").tobytes()]])
+                data = content.as_buffer()
+                if len(data) % width:
+                    raise ValueError(f"{len(data)} bytes hold no whole ids of {width} bytes")
+                for i, at in enumerate(range(0, len(data), width * block)):
+                    yield batch_of(BLOCKS, [[file], [i], [data[at : at + width * block].to_pybytes()]])
 
     files = spark.read.format("binaryFile").load(path).select(F.xxhash64("path").alias("file"), "content")
     return files.mapInArrow(run, "file long, block long, ids binary")
 
 
-def separator_scan(blocks: DataFrame, separator: int = SEPARATOR, group: int = 1024) -> DataFrame:
-    """Token counts of the documents of flat files: (file, ordinal, n_tokens), without separators.
+def separator_scan(blocks: DataFrame, separator: int = SEPARATOR, group: int = 1024, width: int = WIDTH) -> DataFrame:
+    """Token counts of the documents of flat files: (file, ordinal, n_tokens), without separators. `width`: bytes of an id.
 
     Each block is searched at once for separators. A document's end lies at (tokens in earlier blocks + place in the
     block); its length is the distance from the end before. Both carries, tokens and last end, come from a prefix
     scan in two levels: groups of `group` blocks, then blocks within a group, so no task holds a large file's blocks.
     A file's last document may lack a separator; no document follows the last separator. Empty files have none.
     """
+    kind = _typed(width)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = [np.frombuffer(x, dtype="<u2") for x in batch.column("ids").to_pylist()]
+            ids = [np.frombuffer(x, dtype=kind) for x in batch.column("ids").to_pylist()]
             yield batch_of(SCANNED, [batch.column("file"), batch.column("block"), [len(x) for x in ids], [np.flatnonzero(x == separator) for x in ids]])
 
     scanned = cut(
