@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch_of, cut, text_slices
+from .common import batch_of, cut, text_slices, with_groups
 from .words import grams, window_starts, words
 
 WINDOW = 8
@@ -90,14 +90,13 @@ def _stats(docs: DataFrame, host: str) -> DataFrame:
 
 
 def _common_lines(stats: DataFrame, share: float, least: int, most: int) -> tuple[DataFrame, DataFrame]:
-    """Each row's lines, and the lines (host, line) that go."""
+    """Each row's lines, and the lines (host, line, n) that go, n being their documents. A host with a large share of the documents
+    has a large share of the lines; its row is broadcast."""
     hosts = stats.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"))
     entries = stats.select("row", "host", F.explode("lines").alias("l")).select("row", "host", "l.line", "l.words")
-    common = (
-        entries.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > min(least, most))
-        .join(hosts, "host").filter((F.col("n") > most) | ((F.col("n") > least) & (F.col("n") > share * F.col("n_docs")))).select("host", "line")
-    )
-    return entries, common
+    often = entries.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > min(least, most))
+    common = with_groups(often, hosts, ["host"], "n_docs", stats.count()).filter((F.col("n") > most) | ((F.col("n") > least) & (F.col("n") > share * F.col("n_docs"))))
+    return entries, cut(common.select("host", "line", "n"))
 
 
 def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, least: int = LEAST, keep: float = KEEP, most: int = MOST) -> DataFrame:
@@ -106,11 +105,12 @@ def quality_rules(docs: DataFrame, host: str = "source", share: float = SHARE, l
     Normalised lines are counted by host, once for each document. A line goes where its documents exceed `most`, or
     both `least` and `share` of the host's documents; a document is rejected if less than `keep` of its words are left. Null texts count
     as empty, a null host is a host of its own; rows with one doc_id are separate documents. One pass over the texts
-    makes counts and line digests; only digests travel, and line counts are combined before they do.
+    makes counts and line digests; only digests travel, and line counts are combined before they do. A line that a large share of
+    all documents have is one key, so its entries are spread.
     """
     stats = _stats(docs, host)
     entries, common = _common_lines(stats, share, least, most)
-    lost = entries.join(common, ["host", "line"]).groupBy("row").agg(F.sum("words").alias("lost"))
+    lost = with_groups(entries, common, ["host", "line"], "n", stats.count()).groupBy("row").agg(F.sum("words").alias("lost"))
     left = F.col("n_words") - F.coalesce("lost", F.lit(0))
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     return stats.drop("lines").join(lost, "row", "left").select(
