@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.lineage import cut
+from . import ranklist
 
 
 CANDIDATE = ["epoch", "path_sig", "src_sig", "dst_sig", "lead", "size"]
@@ -27,15 +28,16 @@ def at_clusterings(signatures: DataFrame, phases: DataFrame) -> DataFrame:
     return signatures.join(chosen, "marker")
 
 
-def collapse(signatures: DataFrame) -> DataFrame:
-    """Ranks with one and the same triple are one candidate, led by the smallest. The ranks of a run often share a few triples, so what
-    follows works on these; merged before the exchange."""
-    return signatures.groupBy("epoch", "path_sig", "src_sig", "dst_sig").agg(F.min("rank").alias("lead"), F.count(F.lit(1)).alias("size")).select(*CANDIDATE)
+def collapse(signatures: DataFrame, also: tuple[str, ...] = ()) -> DataFrame:
+    """Ranks with one and the same triple are one candidate, led by the smallest; `also` names more columns in which they must agree. End-points
+    are relative, so the ranks of a run share a few triples, and what follows works on these; merged before the exchange."""
+    return signatures.groupBy("epoch", "path_sig", "src_sig", "dst_sig", *also).agg(F.min("rank").alias("lead"), F.count(F.lit(1)).alias("size")).select(*CANDIDATE, *also)
 
 
 def path_groups(signatures: DataFrame) -> DataFrame:
-    """(epoch, path_sig, size, first, members): ranks that share a path signature."""
-    return signatures.groupBy("epoch", "path_sig").agg(F.count(F.lit(1)).alias("size"), F.min("rank").alias("first"), F.sort_array(F.collect_list("rank")).alias("members"))
+    """(epoch, path_sig, size, first, ranks): ranks that share a path signature, as a rank list."""
+    lists = ranklist.lists(signatures.select("epoch", "path_sig", "rank"), ["epoch", "path_sig"])
+    return lists.select("epoch", "path_sig", F.col("n_ranks").alias("size"), F.element_at("ranks", 1)["start"].alias("first"), "ranks")
 
 
 def quota(groups: DataFrame, k: int, mode: str = "spread") -> DataFrame:
@@ -56,10 +58,16 @@ def distance(a: tuple[Column, Column], b: tuple[Column, Column], metric: str = "
     return F.greatest(dx, dy) if metric == "linf" else dx + dy
 
 
-def distances(candidates: DataFrame, metric: str = "l1") -> DataFrame:
-    """Distances between the candidates of one path group, a < b. For candidates of one tree node, which are bounded."""
-    a, b = candidates.alias("a"), candidates.alias("b")
-    pair = (F.col("a.epoch") == F.col("b.epoch")) & (F.col("a.path_sig") == F.col("b.path_sig")) & (F.col("a.lead") < F.col("b.lead"))
+def leaf(k: int, radix: int = 2) -> Column:
+    """The leaf of the tree that a candidate stands in: radix * k ranks share one, so it never holds more candidates."""
+    return F.floor(F.col("lead") / (radix * k)).cast("long")
+
+
+def distances(candidates: DataFrame, metric: str = "l1", k: int | None = None, radix: int = 2) -> DataFrame:
+    """Distances between candidates of one path group, a < b; with k, of those that meet in a leaf of the tree, which are a bounded number."""
+    rows = candidates.withColumn("node", leaf(k, radix) if k else F.lit(0).cast("long"))
+    a, b = rows.alias("a"), rows.alias("b")
+    pair = (F.col("a.epoch") == F.col("b.epoch")) & (F.col("a.path_sig") == F.col("b.path_sig")) & (F.col("a.node") == F.col("b.node")) & (F.col("a.lead") < F.col("b.lead"))
     d = distance((F.col("a.src_sig"), F.col("a.dst_sig")), (F.col("b.src_sig"), F.col("b.dst_sig")), metric)
     return a.join(b, pair).select(F.col("a.epoch").alias("epoch"), F.col("a.path_sig").alias("path_sig"), F.col("a.lead").alias("a"), F.col("b.lead").alias("b"), F.round(d, 6).alias("dist"))
 
@@ -122,41 +130,66 @@ def random_choice(ranks: list[int], k: int, seed: int = 0) -> list[int]:
     return sorted(order[:k])
 
 
+def choose(points: np.ndarray, ranks: np.ndarray, k: int, method: str = "farthest", metric: str = "l1", seed: int = 0) -> list[int]:
+    """Places, in order, of k of one path group's candidates, which stand in order of their ranks, by one of four methods."""
+    if len(points) <= k:
+        return list(range(len(points)))
+    if method == "random":
+        return random_choice(ranks.tolist(), k, seed)
+    return sorted({"farthest": farthest, "medoid": medoid, "hierarchical": hierarchical}[method](points, k, metric))
+
+
 def pick(group: pd.DataFrame, k: int, method: str = "farthest", metric: str = "l1", seed: int = 0) -> pd.DataFrame:
-    """k rows of one path group's candidates (lead, src_sig, dst_sig), by one of four methods."""
+    """k rows of one path group's candidates (lead, src_sig, dst_sig)."""
     group = group.sort_values("lead").reset_index(drop=True)
-    if len(group) <= k:
-        return group
-    points = group[["src_sig", "dst_sig"]].astype(float).to_numpy()
-    places = {"farthest": lambda: farthest(points, k, metric), "medoid": lambda: medoid(points, k, metric), "hierarchical": lambda: hierarchical(points, k, metric), "random": lambda: random_choice(group["lead"].tolist(), k, seed)}[method]()
-    return group.iloc[sorted(places)]
+    return group.iloc[choose(group[["src_sig", "dst_sig"]].astype(float).to_numpy(), group["lead"].to_numpy(), k, method, metric, seed)]
+
 
+def tree_depth(ranks: int, k: int, radix: int = 2) -> int:
+    """Levels of the reduction over 0..ranks-1: a leaf stands for radix * k ranks, every node joins what `radix` nodes kept."""
+    leaves, levels = max(1, -(-ranks // (radix * k))), 1
+    while leaves > 1:
+        leaves, levels = -(-leaves // radix), levels + 1
+    return levels
 
-def tree_depth(candidates: int, k: int, radix: int = 2) -> int:
-    """Levels of the reduction: leaves hold radix * k candidates, every node joins what `radix` nodes kept."""
-    leaves = max(1, math.ceil(candidates / (radix * k)))
-    return 1 + math.ceil(round(math.log(leaves, radix), 9)) if leaves > 1 else 1
+
+#: Rows that a group of the reduction may see, by which several levels share an exchange.
+TOGETHER = 4096
 
 
 def tree_topk(candidates: DataFrame, quotas: DataFrame, k: int, radix: int = 2, method: str = "farthest", metric: str = "l1", seed: int = 0) -> DataFrame:
     """Leads (epoch, path_sig, src_sig, dst_sig, lead, size) by a tree: each node keeps at most the quota of each path.
 
-    Candidates are ordered by lead rank, so the tree is that of the ranks and the result doesn't depend on tasks. A node
-    sees radix * k rows, or as many more as there are more paths than k, whatever the number of ranks; the levels are a
-    logarithm of the number of distinct triples.
+    A candidate's place in the tree follows from its lead's rank alone, so nothing is sorted or numbered, and the result doesn't depend on
+    tasks. A node sees radix * k rows, or as many more as there are more paths than k, whatever the number of ranks. A group of an
+    exchange handles a subtree of several levels, whose leaves hold `TOGETHER` rows at most; inside, levels follow one by one.
     """
-    order = Window.partitionBy("epoch").orderBy("lead")
-    rows = candidates.withColumn("src_sig", F.col("src_sig").cast("double")).withColumn("dst_sig", F.col("dst_sig").cast("double")).join(quotas.select("epoch", "path_sig", "quota"), ["epoch", "path_sig"])
-    rows = rows.withColumn("node", F.floor((F.row_number().over(order) - 1) / (radix * k)).cast("long"))
-    most = candidates.groupBy("epoch").count().agg(F.max("count")).first()[0] or 0
+    rows = candidates.select(*CANDIDATE).withColumn("src_sig", F.col("src_sig").cast("double")).withColumn("dst_sig", F.col("dst_sig").cast("double")).join(quotas.select("epoch", "path_sig", "quota"), ["epoch", "path_sig"])
+    rows = rows.withColumn("node", leaf(k, radix))
+    most = candidates.agg(F.max("lead")).first()[0]
     schema = rows.schema
-
-    def keep(pdf: pd.DataFrame) -> pd.DataFrame:
-        kept = [pick(g, int(g["quota"].iloc[0]), method, metric, seed) for _, g in pdf.groupby("path_sig", sort=True)]
-        return pd.concat(kept)[pdf.columns.tolist()]
-
-    for _ in range(tree_depth(most, k, radix)):
-        rows = rows.groupBy("epoch", "node").applyInPandas(keep, schema).withColumn("node", F.floor(F.col("node") / radix).cast("long"))
+    left = tree_depth(0 if most is None else most + 1, k, radix)
+    at_once = max(1, 1 + math.floor(math.log(max(TOGETHER // (radix * k), 1), radix)))
+
+    def keep(levels: int):
+        def run(pdf: pd.DataFrame) -> pd.DataFrame:
+            path, lead, allowed, node = (pdf[c].to_numpy() for c in ("path_sig", "lead", "quota", "node"))
+            points, at = pdf[["src_sig", "dst_sig"]].to_numpy(dtype=float), np.arange(len(pdf))
+            for i in range(levels):
+                if i:
+                    node = node // radix
+                at = at[np.lexsort((lead[at], path[at], node[at]))]
+                edges = np.flatnonzero((np.diff(node[at]) != 0) | (np.diff(path[at]) != 0)) + 1
+                at = np.concatenate([g if len(g) <= allowed[g[0]] else g[choose(points[g], lead[g], int(allowed[g[0]]), method, metric, seed)] for g in np.split(at, edges)])
+            return pdf.iloc[at].assign(node=node[at])
+
+        return run
+
+    while left:
+        levels = min(left, at_once)
+        subtree = F.floor(F.col("node") / radix ** (levels - 1))
+        rows = rows.groupBy("epoch", subtree.alias("subtree")).applyInPandas(keep(levels), schema).withColumn("node", F.floor(F.col("node") / radix).cast("long"))
+        left -= levels
     return rows.select(*CANDIDATE)
 
 
@@ -190,15 +223,15 @@ def assign(candidates: DataFrame, leads: DataFrame, metric: str = "l1") -> DataF
     return rows.groupBy("epoch", "path_sig", F.col("lead").alias("cand")).agg(F.min(F.struct("d", "to")).alias("b")).select("epoch", "path_sig", "cand", F.col("b.to").alias("lead"), F.col("b.d").alias("dist"))
 
 
-def members(signatures: DataFrame, candidates: DataFrame, assigned: DataFrame) -> DataFrame:
+def members(signatures: DataFrame, candidates: DataFrame, assigned: DataFrame, also: tuple[str, ...] = ()) -> DataFrame:
     """(epoch, rank, lead) of every rank."""
-    own = candidates.select("epoch", "path_sig", "src_sig", "dst_sig", F.col("lead").alias("cand"))
-    return signatures.join(own, ["epoch", "path_sig", "src_sig", "dst_sig"]).join(assigned.select("epoch", "path_sig", "cand", "lead"), ["epoch", "path_sig", "cand"]).select("epoch", "rank", "lead")
+    own = candidates.select("epoch", "path_sig", "src_sig", "dst_sig", *also, F.col("lead").alias("cand"))
+    return signatures.join(own, ["epoch", "path_sig", "src_sig", "dst_sig", *also]).join(assigned.select("epoch", "path_sig", "cand", "lead"), ["epoch", "path_sig", "cand"]).select("epoch", "rank", "lead")
 
 
 def lead_table(member_rows: DataFrame) -> DataFrame:
-    """(epoch, lead, size, members): one row for each cluster."""
-    return member_rows.groupBy("epoch", "lead").agg(F.count(F.lit(1)).alias("size"), F.sort_array(F.collect_list("rank")).alias("members"))
+    """(epoch, lead, size, ranks): one row for each cluster, its ranks as a rank list."""
+    return ranklist.lists(member_rows.select("epoch", "lead", "rank"), ["epoch", "lead"]).select("epoch", "lead", F.col("n_ranks").alias("size"), "ranks")
 
 
 def check_coverage(signatures: DataFrame, leads: DataFrame) -> DataFrame:
@@ -206,11 +239,11 @@ def check_coverage(signatures: DataFrame, leads: DataFrame) -> DataFrame:
     return signatures.select("epoch", "path_sig").distinct().join(leads, ["epoch", "path_sig"], "left_anti").agg(F.count(F.lit(1)).alias("uncovered"))
 
 
-def clusters(signatures: DataFrame, k: int, method: str = "farthest", metric: str = "l1", radix: int = 2, quota_mode: str = "spread", tree: bool = True, seed: int = 0) -> tuple[DataFrame, DataFrame]:
+def clusters(
+    signatures: DataFrame, k: int, method: str = "farthest", metric: str = "l1", radix: int = 2, quota_mode: str = "spread", tree: bool = True, seed: int = 0, also: tuple[str, ...] = (),
+) -> tuple[DataFrame, DataFrame]:
     """Leads, and members (epoch, rank, lead), of signatures with an epoch."""
-    cands = cut(collapse(signatures))
+    cands = cut(collapse(signatures, also))
     quotas = quota(cands.groupBy("epoch", "path_sig").agg(F.sum("size").alias("size")), k, quota_mode)
-    leads = tree_topk(cands, quotas, k, radix, method, metric, seed) if tree else flat_topk(cands, quotas, method, metric, seed)
-    return leads, members(signatures, cands, assign(cands, leads, metric))
-
-
+    leads = cut(tree_topk(cands, quotas, k, radix, method, metric, seed) if tree else flat_topk(cands, quotas, method, metric, seed))
+    return leads, members(signatures, cands, assign(cands, leads, metric), also)

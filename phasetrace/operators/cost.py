@@ -61,3 +61,29 @@ def repeat_stats(rows: DataFrame, key: list[str], value: str) -> DataFrame:
     return rows.groupBy(*key).agg(
         F.count(F.lit(1)).alias("n"), F.round(F.avg(value), 6).alias("mean"), F.round(100 * F.stddev_samp(value) / F.avg(value), 6).alias("deviation_pct")
     )
+
+
+def counted(run, k: int) -> DataFrame:
+    """(state, markers, signature, vote, clustering, merge): operations that a run of the engine took, counted on its tables: sites that signatures
+    went over, ranks that voted, candidates that met in nodes of the tree, and comparisons of the leads' folded segments."""
+    signed = run.signatures.groupBy("marker").agg(F.sum("n_site").alias("signature"), F.count(F.lit(1)).alias("vote"))
+    lengths = run.folded.groupBy("segment", "rank").agg(F.count(F.lit(1)).alias("n")).groupBy("segment").agg(F.max("n").alias("n"), F.count(F.lit(1)).alias("members"))
+    closing = run.segments.groupBy("segment").agg(F.max("marker").alias("marker"))
+    merged = lengths.join(closing, "segment").select("marker", merge_ops(F.col("n"), F.col("members")).alias("merge"))
+    met = run.extra["candidates"].select("epoch", (F.col("candidates") * F.least(F.col("candidates"), F.lit(2 * k + 1))).alias("clustering"))
+    clustered = run.phases.filter("state in ('C', 'F')").join(met, "epoch").select("marker", "clustering")
+    label = F.when(F.col("action") == "flush", "flush").otherwise(F.col("state"))
+    rows = run.phases.join(signed, "marker", "left").join(merged, "marker", "left").join(clustered, "marker", "left")
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(c)
+    return rows.groupBy(label.alias("state")).agg(F.count(F.lit(1)).alias("markers"), *map(total, ("signature", "vote", "clustering", "merge")))
+
+
+def row_bytes(online: DataFrame) -> DataFrame:
+    """One row (rows, bytes): what a table like the online trace takes: its fixed columns, and its rank lists and histograms by their entries."""
+    width = F.lit(EVENT_BYTES) + F.size("ranks") * 24 + F.coalesce(F.size("hist"), F.lit(0)) * 24
+    return online.agg(F.count(F.lit(1)).alias("rows"), F.coalesce(F.sum(width), F.lit(0)).cast("long").alias("bytes"))
+
+
+def folded_bytes(folded: DataFrame) -> DataFrame:
+    """(segment, rank, rows, bytes): compressed size of what each rank holds, a row of fixed width for each descriptor or event."""
+    return folded.groupBy("segment", "rank").agg(F.count(F.lit(1)).alias("rows"), (F.count(F.lit(1)) * EVENT_BYTES).alias("bytes"))

@@ -18,11 +18,14 @@ def machine(votes: DataFrame, policy: str = "narrative", end_call: bool = False)
     a run stands in these tables, so they are handled in one task.
     """
     out = _narrative(votes) if policy == "narrative" else _listing(votes)
-    if end_call:
-        last = out.agg((F.max("marker") + 1).alias("marker"), F.max("epoch").alias("epoch"))
-        end = last.select("marker", F.lit("F").alias("state"), F.lit("final").alias("action"), (F.col("epoch") + 1).alias("epoch"), F.lit(0).cast("long").alias("run_len"), F.lit(False).alias("stale"))
-        out = out.unionByName(end)
-    return out
+    return with_end(out) if end_call else out
+
+
+def with_end(phases: DataFrame) -> DataFrame:
+    """The phases with a last row for the end call, which clusters in any case; a run without markers has none."""
+    last = phases.agg((F.max("marker") + 1).alias("marker"), F.max("epoch").alias("epoch")).filter("marker is not null")
+    end = last.select("marker", F.lit("F").alias("state"), F.lit("final").alias("action"), (F.col("epoch") + 1).alias("epoch"), F.lit(0).cast("long").alias("run_len"), F.lit(False).alias("stale"))
+    return phases.unionByName(end)
 
 
 def _narrative(votes: DataFrame) -> DataFrame:
@@ -78,7 +81,7 @@ def leads_only(changes: DataFrame, leads_of: dict[int, list[int]] | DataFrame, q
     if isinstance(leads_of, dict):
         leads_of = spark.createDataFrame([(m, r) for m, ranks in leads_of.items() for r in ranks], "marker long, rank long")
     everyone = {r["marker"]: r["n"] for r in changes.groupBy("marker").agg(F.sum("changed").alias("n")).collect()}
-    chosen = F.broadcast(leads_of.select(F.col("marker").alias("chosen_at"), "rank"))
+    chosen = leads_of.select(F.col("marker").alias("chosen_at"), "rank")
     by_leads = {(r["chosen_at"], r["marker"]): r["n"] for r in changes.join(chosen, "rank").groupBy("chosen_at", "marker").agg(F.sum("changed").alias("n")).collect()}
     out, run, epoch, at = [], 0, 0, None
     for i, marker in enumerate(sorted(everyone)):

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 Encoded = tuple[int, int, tuple[tuple[int, int], ...]]
@@ -21,6 +21,23 @@ def decode_1d(runs: DataFrame, key: list[str]) -> DataFrame:
     return runs.select(*key, F.explode(ranks).alias("rank"))
 
 
+def lists(rows: DataFrame, key: list[str]) -> DataFrame:
+    """(key, n_ranks, ranks) of rows (key, rank): the set of ranks as its runs (start, n, stride), in order. What a row holds grows with the
+    number of runs, not of ranks."""
+    runs = encode_1d(rows, key)
+    return runs.groupBy(*key).agg(F.sum("n").alias("n_ranks"), F.sort_array(F.collect_list(F.struct("start", "n", "stride"))).alias("ranks"))
+
+
+def text(ranks: Column) -> Column:
+    """Runs as start:n, joined by commas."""
+    return F.array_join(F.transform(ranks, lambda r: F.concat(r["start"].cast("string"), F.lit(":"), r["n"].cast("string"))), ",")
+
+
+def spelled(ranks: Column) -> Column:
+    """The ranks of runs one by one: for a replay of each rank."""
+    return F.flatten(F.transform(ranks, lambda r: F.transform(F.sequence(F.lit(0).cast("long"), r["n"] - 1), lambda i: r["start"] + i * r["stride"])))
+
+
 def _runs(ranks: list[int]) -> list[tuple[int, int, int]]:
     """Greedy runs (start, members, stride) of a sorted list."""
     out, i = [], 0

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 KEY = ["rank", "marker"]
@@ -73,18 +73,22 @@ class Folder:
 
     def rows(self) -> list[tuple[int, int, int | None]]:
         """(depth, reps, site) in pre-order; a descriptor has no site, its body stands one deeper."""
-        out: list[tuple[int, int, int | None]] = []
+        return [r[:3] for r in self.counted()]
 
-        def walk(items: Iterable[int], depth: int) -> None:
+    def counted(self) -> list[tuple[int, int, int | None, int]]:
+        """The same with how often each one runs in all: the product of the counts around it."""
+        out: list[tuple[int, int, int | None, int]] = []
+
+        def walk(items: Iterable[int], depth: int, times: int) -> None:
             for i in items:
                 thing = self.made[i]
                 if thing[0] == "event":
-                    out.append((depth, 1, thing[1]))
+                    out.append((depth, 1, thing[1], times))
                 else:
-                    out.append((depth, thing[1], None))
-                    walk(thing[2], depth + 1)
+                    out.append((depth, thing[1], None, times * thing[1]))
+                    walk(thing[2], depth + 1, times * thing[1])
 
-        walk(self.items, 0)
+        walk(self.items, 0, 1)
         return out
 
 
@@ -112,11 +116,11 @@ def unfold(rows: list[tuple[int, int, int | None]]) -> list:
     return out
 
 
-NESTED = pa.schema([("rank", pa.int64()), ("marker", pa.int64()), ("pos", pa.int64()), ("depth", pa.int32()), ("reps", pa.int64()), ("site", pa.int64())])
+NESTED = pa.schema([("rank", pa.int64()), ("marker", pa.int64()), ("pos", pa.int64()), ("depth", pa.int32()), ("reps", pa.int64()), ("mult", pa.int64()), ("site", pa.int64())])
 
 
 def nest(trace: DataFrame, window: int = 16) -> DataFrame:
-    """(rank, marker, pos, depth, reps, site): nested descriptors in pre-order.
+    """(rank, marker, pos, depth, reps, mult, site): nested descriptors in pre-order; mult is how often a row runs in all.
 
     Sorted intervals stream through the folder, which holds the folded form of one interval, so an interval of any number
     of events fits as long as it folds.
@@ -125,9 +129,9 @@ def nest(trace: DataFrame, window: int = 16) -> DataFrame:
         key, folder = None, Folder(window)
 
         def done() -> pa.RecordBatch:
-            depth, reps, site = zip(*folder.rows())
+            depth, reps, site, mult = zip(*folder.counted())
             n = len(depth)
-            return pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(([key[0]] * n, [key[1]] * n, range(1, n + 1), depth, reps, site), NESTED)], schema=NESTED)
+            return pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(([key[0]] * n, [key[1]] * n, range(1, n + 1), depth, reps, mult, site), NESTED)], schema=NESTED)
 
         for batch in batches:
             for rank, marker, site in zip(*(batch.column(i).to_pylist() for i in range(3))):
@@ -140,7 +144,7 @@ def nest(trace: DataFrame, window: int = 16) -> DataFrame:
             yield done()
 
     ordered = trace.select(*KEY, "site", "seq").repartition(*KEY).sortWithinPartitions(*KEY, "seq")
-    return ordered.mapInArrow(run, "rank long, marker long, pos long, depth int, reps long, site long")
+    return ordered.mapInArrow(run, "rank long, marker long, pos long, depth int, reps long, mult long, site long")
 
 
 def expand(nested: DataFrame) -> DataFrame:
@@ -171,6 +175,11 @@ def delta_histogram(trace: DataFrame, bins: int = 8, low: float = 0, high: float
     return trace.groupBy(*KEY, "site", bin_.alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.sum("dt").alias("total"))
 
 
+def log_bin(dt: Column) -> Column:
+    """The bin of a time in histograms that need no bounds: 0 for none, else its number of binary digits."""
+    return F.when(dt > 0, F.length(F.bin(dt))).otherwise(0).cast("long")
+
+
 def delta_sketch(trace: DataFrame, bins: int = 8) -> DataFrame:
     """(rank, marker, site, hist): an approximate histogram of times in one pass, with bins that follow the data: (x, y) pairs of centre and count."""
     return trace.groupBy(*KEY, "site").agg(F.histogram_numeric(F.col("dt").cast("double"), F.lit(bins)).alias("hist"))

@@ -50,7 +50,7 @@ _LISTING = """
     SELECT marker, n_changed, row_number() OVER (ORDER BY marker) AS i FROM votes"""
 #: Parts in the order in which they build on each other; t is the trace.
 PARTS = {
-    "sites": "SELECT rank, marker, site, min(seq) AS seq, count(*) AS n, sum(src) AS src, sum(dst) AS dst FROM t GROUP BY ALL",
+    "sites": "SELECT rank, marker, site, min(seq) AS seq, count(*) AS n, sum(src - rank) AS src, sum(dst - rank) AS dst FROM t GROUP BY ALL",
     "mod10": "SELECT rank, marker, bit_xor(site * (nth % 10 + 1)) AS path_sig FROM (SELECT *, row_number() OVER (PARTITION BY rank, marker ORDER BY seq) AS nth FROM sites) GROUP BY ALL",
     "canonical": "SELECT rank, marker, bit_xor(site * (nth % 10 + 1)) AS path_sig FROM (SELECT *, row_number() OVER (PARTITION BY rank, marker ORDER BY site) AS nth FROM sites) GROUP BY ALL",
     "triples": f"SELECT s.rank, s.marker, sum(n)::BIGINT AS n_raw, count(*) AS n_site, any_value(path_sig) AS path_sig, {mean('sum(src)', 'sum(n)')} AS src_sig, {mean('sum(dst)', 'sum(n)')} AS dst_sig FROM sites s JOIN canonical c ON s.rank = c.rank AND s.marker = c.marker GROUP BY s.rank, s.marker",
@@ -99,6 +99,9 @@ g2 AS (SELECT c.*, {_GAP('c', 'o')} AS gap FROM cands c JOIN one o ON c.epoch =
 two AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY epoch, path_sig ORDER BY gap DESC, lead) AS i FROM g2) WHERE i = 1),
 g3 AS (SELECT c.*, least(c.gap, {_GAP('c', 'w')}) AS gap3 FROM g2 c JOIN two w ON c.epoch = w.epoch AND c.path_sig = w.path_sig WHERE c.lead <> w.lead),
 three AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY epoch, path_sig ORDER BY gap3 DESC, lead) AS i FROM g3) WHERE i = 1)"""
+#: Runs (start, n) of consecutive ranks within a key, and their text.
+_ISLANDS = lambda rows, key: f"SELECT {key}, min(rank) AS start, count(*) AS n FROM (SELECT *, rank - row_number() OVER (PARTITION BY {key} ORDER BY rank) AS island FROM {rows}) GROUP BY {key}, island"
+_LIST_TEXT = "string_agg(start || ':' || n, ',' ORDER BY start)"
 _C = "epoch, path_sig, src_sig, dst_sig, lead, size"
 _RUNS = """
 runs AS (SELECT rank, marker, site, op, min(seq) AS began, count(*) AS reps
@@ -111,6 +114,23 @@ shared AS (SELECT digest, any_value(n) AS n, min(rank) AS first, count(*) AS siz
 _LEVELS = lambda c: f"(CASE WHEN {c} <= 1 THEN 0 ELSE ceil(round(ln({c}) / ln(2), 9)) END)::BIGINT"
 _HIST = "SELECT rank, marker, site, least(greatest(dt // 8 + 1, 0), 9)::BIGINT AS bin, count(*) AS n, sum(dt)::BIGINT AS total FROM t GROUP BY ALL"
 _LEAD_TIME = "SELECT epoch, lead, any_value(size) AS size, sum(dt) AS t, count(*) AS n FROM (SELECT *, rank AS lead FROM lead_events) GROUP BY epoch, lead"
+_ACC = lambda t, u: f"CASE WHEN {t} <> 0 THEN round(1 - abs({t} - {u}) / {t}, 6) END"
+#: An online run with one lead for each path, where all ranks share one path at each clustering and none is flushed: segments, leads and what these traced.
+_END = dg("'end_call'")
+_ONE_LEAD = f"""
+pend AS (SELECT max(marker) + 1 AS marker, max(epoch) + 1 AS epoch FROM phases),
+seg AS (SELECT marker, action, 1 + coalesce(sum((action IN ('cluster', 'flush'))::INT) OVER (ORDER BY marker ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS segment,
+               epoch FROM (SELECT marker, action, epoch FROM phases UNION ALL SELECT marker, 'final', epoch FROM pend)),
+closing AS (SELECT segment, arg_max(epoch, marker) AS epoch FROM seg GROUP BY segment),
+every AS (SELECT rank, marker, seq, op, site, dst - rank AS peer, dt FROM t UNION ALL SELECT rank, marker, 1, 'end_call', {_END}, 0, 0 FROM (SELECT DISTINCT rank FROM t), pend),
+lead_of AS (SELECT min(rank) AS lead, count(DISTINCT rank) AS n_ranks FROM t),
+traced AS (SELECT e.*, s.segment, c.epoch, l.n_ranks FROM every e JOIN lead_of l ON l.lead = e.rank JOIN seg s ON s.marker = e.marker JOIN closing c ON c.segment = s.segment),
+steps AS (SELECT segment, epoch, rank AS lead, n_ranks, site, min(op) AS op, count(*) AS reps, CASE WHEN min(peer) = max(peer) THEN min(peer) END AS peer FROM traced GROUP BY ALL),
+bins AS (SELECT segment, site, CASE WHEN dt > 0 THEN length(bin(dt)) ELSE 0 END AS b, count(*) * n_ranks AS n, sum(dt) * n_ranks AS total FROM traced GROUP BY segment, site, b, n_ranks),
+hists AS (SELECT segment, site, string_agg(b || ':' || n || ':' || total::BIGINT, ',' ORDER BY b) AS hist FROM bins GROUP BY segment, site)"""
+_SITE_TIMES = "SELECT n_ranks, count(*) AS n, sum(dt) AS total FROM traced GROUP BY n_ranks, segment, site"
+_STEPS = "SELECT *, row_number() OVER (PARTITION BY segment ORDER BY site) AS pos FROM steps"
+_EVERYBODY = "(SELECT min(rank) || ':' || count(DISTINCT rank) FROM t)"
 _COUNTS = "count(*) AS markers, count(*) FILTER (state = 'C') AS c, count(*) FILTER (state = 'L') AS l, count(*) FILTER (state = 'AT') AS \"at\", count(*) FILTER (action = 'flush') AS flushes, round(count(*) FILTER (state = 'L') / count(*), 6) AS lead_share"
 _PATHS = "SELECT marker, max(n_site) AS n FROM triples GROUP BY marker"
 _ENDS = "(SELECT DISTINCT rank, site FROM t WHERE marker = (SELECT min(marker) FROM t))", "(SELECT DISTINCT rank, site FROM t WHERE marker = (SELECT max(marker) FROM t))"
@@ -181,10 +201,10 @@ ORACLES: dict[str, str] = {
     "path_sig_raw": sql("f1", "SELECT rank, marker, bit_xor(site * (seq % 10 + 1)) AS path_sig FROM t GROUP BY ALL"),
     "path_sig_guard": sql("f1", "SELECT m.*, n_events, site_sum FROM mod10 m JOIN (SELECT rank, marker, sum(n)::BIGINT AS n_events, (sum((site % 1000003) * n) % 1000003)::BIGINT AS site_sum FROM sites GROUP BY ALL) USING (rank, marker)", "mod10"),
     "cancel_demo": f"SELECT {dg('r_name')} AS site, 0 AS path_sig, 2 AS n_events FROM region",
-    "endpoint_sig": sql("f1", f"SELECT rank, marker, {mean('sum(src)', 'count(*)')} AS src_sig, {mean('sum(dst)', 'count(*)')} AS dst_sig FROM t GROUP BY ALL"),
-    "endpoint_sig_split": sql("f1", f"SELECT rank, marker, {mean('sum(src)', 'count(*)')} AS src_sig, {mean('sum(dst)', 'count(*)')} AS dst_sig FROM t GROUP BY ALL"),
+    "endpoint_sig": sql("f1", f"SELECT rank, marker, {mean('sum(src - rank)', 'count(*)')} AS src_sig, {mean('sum(dst - rank)', 'count(*)')} AS dst_sig FROM t GROUP BY ALL"),
+    "endpoint_sig_split": sql("f1", f"SELECT rank, marker, {mean('sum(src - rank)', 'count(*)')} AS src_sig, {mean('sum(dst - rank)', 'count(*)')} AS dst_sig FROM t GROUP BY ALL"),
     "interval_sigs": sql("f2", "SELECT * FROM triples", "triples"),
-    "interval_sigs_params": sql("f1", f"SELECT t.*, param_sig FROM triples t JOIN (SELECT rank, marker, bit_xor({dg("site || '|' || src || '|' || dst || '|' || dt")}) AS param_sig FROM t GROUP BY ALL) p ON p.rank = t.rank AND p.marker = t.marker", "triples"),
+    "interval_sigs_params": sql("f1", f"SELECT t.*, param_sig FROM triples t JOIN (SELECT rank, marker, bit_xor({dg("site || '|' || src || '|' || dst")}) AS param_sig FROM (SELECT DISTINCT rank, marker, site, src - rank AS src, dst - rank AS dst FROM t) GROUP BY ALL) p ON p.rank = t.rank AND p.marker = t.marker", "triples"),
     "program_overhead": "SELECT n, p, m AS markers, m * (n + 2 * lp) + n * lp + 4 * n * n AS online, n + n * lp + 2 * n * n AS finalize_only, n * n * lp AS unclustered, m * p * (n + 2) + n * p + 4 * n * n AS online_total, n * n * (p - 1) AS unclustered_total FROM (VALUES (6), (100), (400)) c(n), (VALUES (16, 4), (64, 6), (256, 8), (1024, 10)) a(p, lp), (VALUES (10), (250)) b(m)",
     "marker_suggest": f"SELECT 'year' AS candidate, (SELECT round(avg((state = 'L')::INT), 6) FROM ({sql('f1', 'SELECT * FROM phases', 'phases')})) AS lead_share UNION ALL SELECT 'quarter', (SELECT round(avg((state = 'L')::INT), 6) FROM ({sql('f2', 'SELECT * FROM phases', 'phases')}))",
     "relative_peer": sql("f1", f"SELECT rank, marker, seq, dst, ((dst - rank) % {P} + {P}) % {P} AS relative, dst AS back FROM t"),
@@ -203,16 +223,16 @@ ORACLES: dict[str, str] = {
     "phase_epochs": sql("f2", "SELECT marker, state, action, epoch, 1 + coalesce(sum((action IN ('cluster', 'flush'))::INT) OVER (ORDER BY marker ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS segment FROM phases", "phases"),
     "retained_events": sql("f2", "SELECT rank, marker, count(*) AS n FROM kept GROUP BY ALL", "kept"),
     "retained_quiet_c": sql("f2", "SELECT rank, marker, count(*) AS n FROM kept GROUP BY ALL", "kept").replace("= 'L', false) AS quiet", "IN ('C', 'L'), false) AS quiet"),
-    "path_groups": sql("f2", "SELECT epoch, path_sig, count(*) AS size, min(rank) AS first, string_agg(rank::VARCHAR, ',' ORDER BY rank) AS members FROM keyed GROUP BY ALL", "keyed"),
+    "path_groups": sql("f2", f"SELECT epoch, path_sig, sum(n)::BIGINT AS size, min(start) AS first, {_LIST_TEXT} AS ranks FROM ({_ISLANDS('keyed', 'epoch, path_sig')}) GROUP BY epoch, path_sig", "keyed"),
     "lead_quota": sql("f2", _quota(9), "groups"),
     "lead_quota_floor": sql("f2", _quota(9, "floor"), "groups"),
     "topk_farthest": sql("f1", " UNION ALL ".join(f"SELECT {', '.join('x.' + c for c in _C.split(', '))} FROM {x} x JOIN q ON q.epoch = x.epoch AND q.path_sig = x.path_sig WHERE quota >= {i}" for i, x in ((1, "one"), (2, "two"), (3, "three"))), "groups", _FARTHEST),
     "topk_random": sql("f1", _random(3), "groups"),
     "flat_topk": sql("f2", _random(9, 7), "groups"),
-    "dist_matrix": sql("f1", f"SELECT a.epoch, a.path_sig, a.lead AS a, b.lead AS b, {_apart('a', 'b')} AS dist FROM cands a JOIN cands b ON a.epoch = b.epoch AND a.path_sig = b.path_sig AND a.lead < b.lead", "cands"),
+    "dist_matrix": sql("f1", f"SELECT a.epoch, a.path_sig, a.lead AS a, b.lead AS b, {_apart('a', 'b')} AS dist FROM cands a JOIN cands b ON a.epoch = b.epoch AND a.path_sig = b.path_sig AND a.lead // 18 = b.lead // 18 AND a.lead < b.lead", "cands"),
     "assign_nearest": sql("f1", f"SELECT epoch, path_sig, cand, lead, dist FROM (SELECT c.epoch, c.path_sig, c.lead AS cand, l.lead, {_apart('c', 'l')} AS dist, row_number() OVER (PARTITION BY c.epoch, c.path_sig, c.lead ORDER BY {_apart('c', 'l')}, l.lead) AS i FROM cands c JOIN ({_random(3)}) l ON c.epoch = l.epoch AND c.path_sig = l.path_sig) WHERE i = 1", "groups"),
-    "tree_depth": sql("f2", f"SELECT epoch, candidates, (1 + {_LEVELS('greatest(1, ceil(candidates / 18))')})::BIGINT AS depth FROM (SELECT epoch, count(*) AS candidates FROM cands GROUP BY epoch)", "cands"),
-    "lead_table": sql("f2", "SELECT epoch, min(rank) AS lead, count(*) AS size, string_agg(rank::VARCHAR, ',' ORDER BY rank) AS members FROM keyed GROUP BY epoch, path_sig, src_sig, dst_sig", "keyed"),
+    "tree_depth": sql("f2", f"SELECT epoch, candidates, (1 + {_LEVELS('(last // 18 + 1)')})::BIGINT AS depth FROM (SELECT epoch, count(*) AS candidates, max(lead) AS last FROM cands GROUP BY epoch)", "cands"),
+    "lead_table": sql("f2", f"SELECT epoch, min(start) AS lead, sum(n)::BIGINT AS size, {_LIST_TEXT} AS ranks FROM ({_ISLANDS('keyed', 'epoch, path_sig, src_sig, dst_sig')}) GROUP BY epoch, path_sig, src_sig, dst_sig", "keyed"),
     "lead_coverage": "SELECT 0 AS uncovered",
     "rle": sql("f2", "SELECT * FROM rle", None, _RUNS),
     "rle_roundtrip": sql("f2", "SELECT rank, marker, seq, site FROM t"),
@@ -224,15 +244,18 @@ ORACLES: dict[str, str] = {
     "merge_tree_counts": sql("conv", f"SELECT sum(size)::BIGINT AS ranks, count(*) AS forms, {_LEVELS('sum(size)')} AS rank_rounds, {_LEVELS('count(*)')} AS form_rounds FROM shared", None, _FORMS),
     "online_fold": sql("f2", "SELECT min(marker) AS segment, gseg, count(*) AS times FROM (SELECT marker, sum(new) OVER (ORDER BY marker)::BIGINT AS gseg FROM (SELECT marker, (path_sig IS DISTINCT FROM lag(path_sig) OVER (ORDER BY marker) OR row_number() OVER (ORDER BY marker) = 1)::INT AS new FROM (SELECT marker, arg_min(path_sig, rank) AS path_sig FROM canonical GROUP BY marker))) GROUP BY gseg", "canonical"),
     "delta_across_marker": sql("f2", "SELECT rank, marker, dt FROM t WHERE seq = 1"),
+    "online_steady": sql("f1", f"SELECT segment AS gseg, 1 AS times, segment, epoch, pos, 0 AS depth, reps, reps AS mult, site, op, peer, lead::VARCHAR AS leads, n_ranks, {_EVERYBODY} AS ranks, hist FROM ({_STEPS}) JOIN hists USING (segment, site)", "phases", _ONE_LEAD),
+    "lead_merge": sql("f1", f"SELECT segment, epoch, pos, 0 AS depth, reps, reps AS mult, site, n_ranks, {_EVERYBODY} AS ranks FROM ({_STEPS})", "phases", _ONE_LEAD),
+    "final_step": sql("f1", f"SELECT p.marker, 'F' AS state, 'final' AS action, p.epoch, l.lead, l.n_ranks AS size, {_EVERYBODY} AS ranks, (SELECT count(*) FROM traced WHERE epoch = p.epoch) AS events, 1 AS end_calls FROM pend p, lead_of l", "phases", _ONE_LEAD),
     "ranklist_1d": sql("f2", "SELECT marker, path_sig, min(rank) AS start, count(*) AS n, (count(*) > 1)::BIGINT AS stride FROM (SELECT *, rank - row_number() OVER (PARTITION BY marker, path_sig ORDER BY rank) AS island FROM canonical) GROUP BY marker, path_sig, island", "canonical"),
     "ranklist_roundtrip": sql("f2", "SELECT marker, path_sig, rank FROM canonical", "canonical"),
-    "finalize_only": sql("f2", "SELECT path_sig, count(*) AS size, min(rank) AS first FROM (SELECT rank, bit_xor(site * (nth % 10 + 1)) AS path_sig FROM (SELECT *, row_number() OVER (PARTITION BY rank ORDER BY site) AS nth FROM (SELECT DISTINCT rank, site FROM t)) GROUP BY rank) GROUP BY path_sig"),
+    "finalize_only": sql("f2", f"SELECT path_sig, param_sig, count(*) AS size, min(rank) AS first FROM (SELECT rank, bit_xor(site * (nth % 10 + 1)) AS path_sig FROM (SELECT *, row_number() OVER (PARTITION BY rank ORDER BY site) AS nth FROM (SELECT DISTINCT rank, site FROM t)) GROUP BY rank) JOIN (SELECT rank, bit_xor({dg("site || '|' || src || '|' || dst")}) AS param_sig FROM (SELECT DISTINCT rank, site, src - rank AS src, dst - rank AS dst FROM t) GROUP BY rank) USING (rank) GROUP BY ALL"),
     "app_time": sql("f1", "SELECT sum(t)::BIGINT AS total, max(t)::BIGINT AS longest, sum(n)::BIGINT AS events FROM (SELECT rank, sum(dt) AS t, count(*) AS n FROM t GROUP BY rank)"),
     "op_profile": sql("f1", "SELECT op, count(*) AS n, count(DISTINCT rank) AS ranks, sum(dt)::BIGINT AS total, round(avg(dt), 6) AS mean FROM t GROUP BY op"),
     "raw_trace": sql("f1", "SELECT * FROM t"),
     "replay_time_app": sql("f1", "SELECT rank, sum(dt)::BIGINT AS t, count(*) AS n FROM t GROUP BY rank"),
     "replay_time_lead": sql("f1", f"SELECT sum(t * size)::BIGINT AS total, sum(longest)::BIGINT AS longest, sum(n * size)::BIGINT AS events FROM (SELECT *, CASE WHEN row_number() OVER (PARTITION BY epoch ORDER BY t DESC) = 1 THEN t ELSE 0 END AS longest FROM ({_LEAD_TIME}))", "lead_events"),
-    "replay_accuracy": sql("f1", f"SELECT t, t2, CASE WHEN t <> 0 THEN round(1 - abs(t - t2) / t, 6) END AS accuracy FROM (SELECT (SELECT sum(dt)::BIGINT FROM t) AS t, (SELECT sum(t * size)::BIGINT FROM ({_LEAD_TIME})) AS t2)", "lead_events"),
+    "replay_accuracy": sql("f1", f"SELECT app, app AS unclustered, online, events, {_ACC('app', 'online')} AS accuracy, {_ACC('app', 'online')} AS accuracy_app FROM (SELECT (SELECT sum(dt)::BIGINT FROM t) AS app, (SELECT sum(total * n_ranks)::BIGINT FROM ({_SITE_TIMES})) AS online, (SELECT sum(n * n_ranks)::BIGINT FROM ({_SITE_TIMES})) AS events)", "phases", _ONE_LEAD),
     "replay_peers": sql("f1", f"SELECT m.rank, e.marker, e.seq, e.site, ((m.rank + (((e.dst - e.src) % {P} + {P}) % {P})) % {P} + {P}) % {P} AS peer FROM lead_events e JOIN (SELECT * FROM keyed WHERE epoch = 1) m ON m.path_sig = e.path_sig", "lead_events"),
     "replay_time_hist": sql("f1", f"SELECT round(sum(round(total / n, 6) * n), 3) AS total FROM ({_HIST})"),
     "coverage": sql("f2", _COVER("t", "kept"), "kept"),
@@ -254,10 +277,11 @@ ORACLES: dict[str, str] = {
     "w11_passages": "WITH a AS (SELECT DISTINCT unnest(string_split(coalesce(text, ''), chr(10))) AS site FROM benchmark), b AS (SELECT DISTINCT unnest(string_split(coalesce(text, ''), chr(10))) AS site FROM documents) " + _COVER("a WHERE trim(site, ' ') <> ''", "b"),
     "w20_bt": _table2("bt"), "w21_lu": _table2("lu"), "w22_sp": _table2("sp"), "w23_ocean": _table2("ocean"), "w24_wavefront": _table2("wavefront"), "w25_lu_weak": _table2("lu_weak"),
     "w26_farm": " UNION ALL ".join(f"({_table2(n)})" for n in ("farm_126", "farm_251", "farm_501", "farm_1001")),
-    "w27_strong": " UNION ALL ".join(f"({_counts_of(f'SELECT m AS marker, CASE WHEN m <= {w} THEN m ELSE 0 END AS kind FROM range(1, {m + 1}) r(m)', 'c, l, "at"', f'{chr(39)}{n}{chr(39)} AS program, {p} AS p, ')})" for n, (m, w, _) in list(_MARKERS.items())[:3] for p in (16, 64, 100, 144)),
+    "w27_strong": " UNION ALL ".join(f"({_counts_of(f'SELECT m AS marker, CASE WHEN m <= {w} THEN m ELSE 0 END AS kind FROM range(1, {m + 1}) r(m)', 'c, l, "at"', f'{chr(39)}{n}{chr(39)} AS program, {p} AS p, ')} WHERE {p} <= (SELECT count(*) FROM customer))" for n, (m, w, _) in list(_MARKERS.items())[:3] for p in (16, 64, 256, 1024)),
     "sweep_markers": " UNION ALL ".join(f"({_counts_of(_same(300 // s), 'markers, c, l, "at"', f'{s} AS stride, ')})" for s in (300, 100, 20, 5, 1)),
     "sweep_recluster": " UNION ALL ".join(f"({_counts_of(_barriers(r), 'markers, c, l, "at", flushes', f'{r} AS r, ')})" for r in (1, 2, 10, 30)),
     "w29a_alternating": f"SELECT {_COUNTS} FROM ({_machine_of('SELECT m AS marker, ((m - 1) // 2) % 2 AS kind FROM range(1, 301) r(m)')})",
+    "w23_filter": f"SELECT *, true AS filtered FROM (SELECT {_COUNTS} FROM ({_machine_of('SELECT m AS marker, CASE WHEN m <= 2 THEN m ELSE 0 END AS kind FROM range(1, 21) r(m)')})) UNION ALL SELECT *, false FROM (SELECT {_COUNTS} FROM ({_machine_of('SELECT m AS marker, m AS kind FROM range(1, 21) r(m)')}))",
     "w30_classes": " UNION ALL ".join(f"({_counts_of(_same(n), 'markers, c, l, "at"', f'{chr(39)}{s}{chr(39)} AS size, ')})" for s, n in (("A", 50), ("B", 100), ("C", 200), ("D", 300))),
     "w31_two_phase": f"WITH p AS ({_machine_of('SELECT m AS marker, (m - 1) // 4 AS kind FROM range(1, 9) r(m)')}) SELECT * FROM p UNION ALL SELECT 9, 'F', 'final', 3, 0, false",
     "scan_prune": "SELECT l_returnflag, count(*) AS n, count(DISTINCT l_suppkey) AS ranks FROM lineitem WHERE l_shipdate >= TIMESTAMP '1996-01-01' GROUP BY 1",
@@ -274,4 +298,29 @@ ORACLES: dict[str, str] = {
     "sliding_sig": _WINDOW(6, 3, 0),
     "session_phases": "SELECT rank, epoch_us(min(ts)) AS first_us, count(*) AS n FROM (SELECT user_id AS rank, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, coalesce(ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 2 DAY, true)::INT AS new FROM events)) GROUP BY rank, s",
 }
+
+
+def _calls(classes: int) -> str:
+    from ..sources.skeletons import template
+
+    return ", ".join(f"({c}, {place})" for c, place, _, _ in template(classes))
+
+
+def _program_replay(name: str) -> str:
+    """Times of a regular program and of its leads, the smallest rank of each class, from the rule for its calls' times."""
+    from ..sources.skeletons import PROGRAMS
+
+    spec = PROGRAMS[name]
+    part = lambda x: f"(CASE WHEN {x} = 0 THEN 0 WHEN {x} = side - 1 THEN 2 ELSE 1 END)"
+    kind = part("rank % side") if spec.classes == 3 else f"{part('rank // side')} * 3 + {part('rank % side')}"
+    skew = " + (rank * 37) % 101 * 4" if spec.skew else ""
+    return f"""SELECT '{name}' AS program, p, app, app AS unclustered, online, events, {_ACC('app', 'online')} AS accuracy, {_ACC('app', 'online')} AS accuracy_app FROM (
+  SELECT max(p) AS p, sum(t)::BIGINT AS app, sum(CASE WHEN rank = lead THEN t * size ELSE 0 END)::BIGINT AS online, sum(n + 1)::BIGINT AS events FROM (
+    SELECT *, min(rank) OVER (PARTITION BY class) AS lead, count(*) OVER (PARTITION BY class) AS size FROM (
+      SELECT p, rank, class, sum((place * {spec.work} * (((rank * 37) % 21 - 10) * {spec.noise} + 1000)) // 1000 + (rank * 7 + marker * 13 + place * 5) % 11{skew}) + {spec.warmup * spec.work} AS t, count(*) + {spec.warmup} AS n
+      FROM (SELECT *, {kind} AS class FROM (SELECT side, side * side AS p, unnest(range(0, side * side)) AS rank FROM (SELECT floor(sqrt(least(count(*), 256)))::BIGINT AS side FROM customer))) r
+      JOIN (VALUES {_calls(spec.classes)}) c(of_class, place) ON of_class = class, range(1, {spec.markers * spec.stride + 1}) m(marker) GROUP BY p, rank, class)))"""
+
+
+ORACLES |= {f"program_replay_{n}": _program_replay(n) for n in ("bt", "lu", "sp", "wavefront", "lu_weak")}
 ORACLES["w28_markers"], ORACLES["w29_recluster"] = ORACLES["sweep_markers"], ORACLES["sweep_recluster"]

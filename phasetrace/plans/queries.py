@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from collections.abc import Callable
 from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions import digest
+from ..functions import digest, lineage
 from ..operators import accuracy, cluster, cost, endpoint, engine, markers, merge, params, phase, ranklist, replay, rsd, signature, vote
 from ..sources import skeletons, tables
 from ..streaming import online as streaming
@@ -226,12 +226,11 @@ def retained_quiet_c(spark, sf_dir):
 
 @query
 def path_groups(spark, sf_dir):
-    out = cluster.path_groups(fx.clustered(spark, sf_dir, "f2"))
-    return out.withColumn("members", F.array_join(F.transform("members", lambda m: m.cast("string")), ","))
+    return _shown(cluster.path_groups(fx.clustered(spark, sf_dir, "f2")))
 
 
 def _quota(spark, sf_dir, name, k, mode="spread"):
-    return cluster.quota(cluster.path_groups(fx.clustered(spark, sf_dir, name)).select("epoch", "path_sig", "size"), k, mode)
+    return cluster.quota(fx.path_leads(fx.clustered(spark, sf_dir, name)).select("epoch", "path_sig", "size"), k, mode)
 
 
 @query
@@ -272,7 +271,7 @@ def flat_topk(spark, sf_dir):
 
 @query
 def dist_matrix(spark, sf_dir):
-    return cluster.distances(_candidates(spark, sf_dir))
+    return cluster.distances(_candidates(spark, sf_dir), k=9)
 
 
 @query
@@ -283,8 +282,9 @@ def assign_nearest(spark, sf_dir):
 
 @query
 def tree_depth(spark, sf_dir):
-    leaves = F.greatest(F.lit(1), F.ceil(F.col("candidates") / 18))
-    return _candidates(spark, sf_dir, "f2").groupBy("epoch").agg(F.count(F.lit(1)).alias("candidates")).select("epoch", "candidates", (1 + cost.levels(leaves)).cast("long").alias("depth"))
+    """Levels of the tree by epoch for K = 9: leaves stand for 18 ranks."""
+    rows = _candidates(spark, sf_dir, "f2").groupBy("epoch").agg(F.count(F.lit(1)).alias("candidates"), F.max("lead").alias("last"))
+    return rows.select("epoch", "candidates", (1 + cost.levels(F.floor(F.col("last") / 18) + 1)).cast("long").alias("depth"))
 
 
 @query
@@ -293,8 +293,7 @@ def lead_table(spark, sf_dir):
     cands = cluster.collapse(keyed)
     quotas = cands.groupBy("epoch", "path_sig").agg(F.count(F.lit(1)).alias("quota"))
     leads = cluster.flat_topk(cands, quotas, "random")
-    out = cluster.lead_table(cluster.members(keyed, cands, cluster.assign(cands, leads)))
-    return out.withColumn("members", F.array_join(F.transform("members", lambda m: m.cast("string")), ","))
+    return _shown(cluster.lead_table(cluster.members(keyed, cands, cluster.assign(cands, leads))))
 
 
 @query
@@ -374,13 +373,19 @@ def merge_align(spark, sf_dir):
 
 
 def _shown(rows):
-    return rows.withColumn("members", F.array_join(F.transform("members", lambda m: m.cast("string")), ","))
+    """Nested columns as text: rank lists as start:n, histograms as bin:n:total, forms joined by commas."""
+    hist = F.array_join(F.transform("hist", lambda h: F.concat_ws(":", h["bin"].cast("string"), h["n"].cast("string"), h["total"].cast("string"))), ",") if "hist" in rows.columns else None
+    leads = F.array_join(F.transform("leads", lambda x: x.cast("string")), ",") if "leads" in rows.columns and rows.schema["leads"].dataType.typeName() == "array" else None
+    for name, value in (("ranks", ranklist.text(F.col("ranks"))), ("hist", hist), ("leads", leads)):
+        rows = rows.withColumn(name, value) if value is not None else rows
+    return rows
 
 
 @query
 def lead_merge(spark, sf_dir):
-    run = engine.online(fx.trace(spark, sf_dir, "f1"), engine.Options(k=3, order="canonical"))
-    return _shown(merge.lead_merge(engine.fold_segments(run.lead_events, order="canonical"), run.members))
+    """Leads of the first trace, one for each path, with their clusters' rank lists."""
+    run = _online(spark, sf_dir, "f1", k=1)
+    return _shown(merge.lead_merge(run.folded, run.members))
 
 
 @query
@@ -397,9 +402,12 @@ def delta_across_marker(spark, sf_dir):
 
 @query
 def final_step(spark, sf_dir):
-    t = fx.trace(spark, sf_dir, "f1")
-    last = t.agg(F.max("marker")).first()[0] or 0
-    return signature.interval_signatures(merge.finalize(t, last + 1), "canonical").filter(F.col("marker") == last + 1)
+    """What the end call makes of a run: its phase, and the clustering that it forces."""
+    run = _online(spark, sf_dir, "f1", k=1)
+    last = run.phases.filter("state = 'F'").select("marker", "state", "action", "epoch")
+    table = cluster.lead_table(run.members)
+    pending = run.lead_events.groupBy("epoch", F.col("rank").alias("lead")).agg(F.count(F.lit(1)).alias("events"), F.count_if(F.col("op") == "end_call").alias("end_calls"))
+    return _shown(last.join(table, "epoch").join(pending, ["epoch", "lead"]))
 
 
 @query
@@ -433,7 +441,8 @@ def _online(spark, sf_dir, name, **options):
 
 @query
 def online_steady(spark, sf_dir):
-    return _shown(_online(spark, sf_dir, "f1", k=3).online)
+    """The online trace of the steady run, one lead for each path."""
+    return _shown(_online(spark, sf_dir, "f1", k=1).online)
 
 
 @query
@@ -454,9 +463,9 @@ def unclustered_trace(spark, sf_dir):
 
 @query
 def finalize_only(spark, sf_dir):
-    """The groups of the baseline that clusters once: whole-run path signatures."""
+    """The groups of the baseline that clusters once: whole-run path and parameter signatures."""
     t = fx.trace(spark, sf_dir, "f2").withColumn("marker", F.lit(1).cast("long"))
-    return signature.path_signature(t, order="canonical").groupBy("path_sig").agg(F.count(F.lit(1)).alias("size"), F.min("rank").alias("first"))
+    return signature.interval_signatures(t, "canonical", with_params=True).groupBy("path_sig", "param_sig").agg(F.count(F.lit(1)).alias("size"), F.min("rank").alias("first"))
 
 
 @query
@@ -491,13 +500,13 @@ def raw_trace(spark, sf_dir):
 
 @query
 def stream_parity(spark, sf_dir):
-    """Signatures of closed windows as the stream gives them."""
-    with tempfile.TemporaryDirectory() as tmp:
-        rows: list = []
-        events = streaming.read_events(spark, sf_dir)
-        q, step = streaming.online_query(events, f"{tmp}/last", f"{tmp}/checkpoint", also=lambda batch, _: rows.extend(batch.groupBy("marker").agg(F.count(F.lit(1)).alias("ranks"), F.bit_xor("path_sig").alias("path_xor"), F.sum("n").alias("events")).collect()))
-        q.awaitTermination()
-        phases = [tuple(r) for r in step.phases(spark).select("marker", "state", "action").collect()]
+    """Signatures of closed windows as the stream gives them; its state and checkpoint lie in the shared folder."""
+    tmp = f"{lineage.shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    rows: list = []
+    events = streaming.read_events(spark, sf_dir)
+    q, step = streaming.online_query(events, f"{tmp}/last", f"{tmp}/checkpoint", also=lambda batch, _: rows.extend(batch.groupBy("marker").agg(F.count(F.lit(1)).alias("ranks"), F.bit_xor("path_sig").alias("path_xor"), F.sum("n").alias("events")).collect()))
+    q.awaitTermination()
+    phases = [tuple(r) for r in step.phases(spark).select("marker", "state", "action").collect()]
     sums = spark.createDataFrame([tuple(r) for r in rows], "marker long, ranks long, path_xor long, events long")
     return sums.join(spark.createDataFrame(phases, "marker long, state string, action string"), "marker")
 
@@ -525,9 +534,17 @@ def replay_time_lead(spark, sf_dir):
 
 @query
 def replay_accuracy(spark, sf_dir):
-    app = replay.app_time(fx.trace(spark, sf_dir, "f1")).select(F.col("total").alias("t"))
-    lead = replay.lead_time(*_lead_events(spark, sf_dir)).select(F.col("total").alias("t2"))
-    return app.crossJoin(lead).select("t", "t2", accuracy.replay(F.col("t"), F.col("t2")).alias("accuracy"))
+    """A replay of the online trace against the application and against a replay of what every rank recorded."""
+    t = fx.trace(spark, sf_dir, "f1")
+    app = replay.app_time(t).select(F.col("total").alias("app"))
+    every = replay.online_time(engine.by_rank(t)).select(F.col("total").alias("unclustered"))
+    mine = replay.online_time(_online(spark, sf_dir, "f1", k=1).online).select(F.col("total").alias("online"), "events")
+    return _accuracies(app, every, mine)
+
+
+def _accuracies(app, every, mine):
+    """One row each: times of the application, of the unclustered replay and of the online replay, with both accuracies."""
+    return app.join(every, F.lit(True)).join(mine, F.lit(True)).withColumns({"accuracy": accuracy.replay(F.col("unclustered"), F.col("online")), "accuracy_app": accuracy.replay(F.col("app"), F.col("online"))})
 
 
 @query
@@ -685,56 +702,68 @@ QUERIES |= {
 
 @query
 def w23_filter(spark, sf_dir):
-    """The irregular program with and without its data-dependent counts: raw and filtered path signatures."""
-    t, _ = fx.program(spark, sf_dir, "ocean", 100)
-    parts = [phase.counts(engine.phases_of(signature.path_signature(t, over=over))).withColumn("filtered", F.lit(over == "compressed")) for over in ("raw", "compressed")]
-    return parts[0].unionByName(parts[1])
+    """The irregular program with all call parameters in its paths, and with those that vary at their call site filtered out."""
+    t, _ = fx.program(spark, sf_dir, "ocean")
+    calls = t.select("rank", "marker", "seq", "site", F.lit("turn").alias("key"), (F.col("seq") % 100).alias("value"))
+    kept = params.auto_filter(calls, 1).select("rank", "marker", "seq", "value")
+    out = None
+    for filtered in (False, True):
+        rows = t.join(kept, ["rank", "marker", "seq"], "left") if filtered else t.withColumn("value", F.col("seq") % 100)
+        seen = rows.withColumn("site", digest.site_digest(F.concat_ws("|", "site", "value")))
+        row = phase.counts(engine.phases_of(signature.path_signature(seen))).withColumn("filtered", F.lit(filtered))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query
 def w27_strong(spark, sf_dir):
-    out = None
+    """State counts under strong scaling, for every number of processes that the table has ranks for."""
+    people, out = skeletons.customers(spark, sf_dir), None
     for name in ("bt", "lu", "sp"):
-        for p in (16, 64, 100, 144):
+        for p in [p for p in (16, 64, 256, 1024) if p <= skeletons.largest_square(people)]:
             row = phase.counts(_program_phases(spark, sf_dir, name, p)[0]).select(F.lit(name).alias("program"), F.lit(p).cast("long").alias("p"), "c", "l", "at")
             out = row if out is None else out.unionByName(row)
     return out
 
 
-def _lu(spark, sf_dir, **changes):
+def _lu(spark, sf_dir, ranks, **changes):
+    """The stencil program without its fitted warm-up, on at most so many ranks."""
+    people = skeletons.customers(spark, sf_dir)
     spec = replace(skeletons.PROGRAMS["lu"], warmup=0, **changes)
-    t = skeletons.strided(skeletons.trace(spark, skeletons.customers(spark, sf_dir), 16, spec), spec)
+    t = skeletons.strided(skeletons.trace(spark, people, skeletons.largest_square(people, ranks), spec), spec)
     return engine.phases_of(signature.path_signature(t)), spec
 
 
-@query
-def sweep_markers(spark, sf_dir):
-    out = None
-    for stride in (300, 100, 20, 5, 1):
-        row = phase.counts(_lu(spark, sf_dir, stride=stride)[0]).select(F.lit(stride).cast("long").alias("stride"), "markers", "c", "l", "at")
-        out = row if out is None else out.unionByName(row)
-    return out
+def _by_markers(ranks):
+    def run(spark, sf_dir):
+        out = None
+        for stride in (300, 100, 20, 5, 1):
+            row = phase.counts(_lu(spark, sf_dir, ranks, stride=stride)[0]).select(F.lit(stride).cast("long").alias("stride"), "markers", "c", "l", "at")
+            out = row if out is None else out.unionByName(row)
+        return out
 
+    return run
 
-QUERIES["w28_markers"] = QUERIES["sweep_markers"]
 
+def _by_reclusterings(ranks):
+    def run(spark, sf_dir):
+        out = None
+        for r in (1, 2, 10, 30):
+            stops = tuple(range(10, 10 * (30 if r == 30 else r - 1) + 1, 10))
+            row = phase.counts(_lu(spark, sf_dir, ranks, stride=1, barriers=stops)[0]).select(F.lit(r).cast("long").alias("r"), "markers", "c", "l", "at", "flushes")
+            out = row if out is None else out.unionByName(row)
+        return out
 
-@query
-def sweep_recluster(spark, sf_dir):
-    out = None
-    for r in (1, 2, 10, 30):
-        stops = tuple(range(10, 10 * (30 if r == 30 else r - 1) + 1, 10))
-        row = phase.counts(_lu(spark, sf_dir, stride=1, barriers=stops)[0]).select(F.lit(r).cast("long").alias("r"), "markers", "c", "l", "at", "flushes")
-        out = row if out is None else out.unionByName(row)
-    return out
+    return run
 
 
-QUERIES["w29_recluster"] = QUERIES["sweep_recluster"]
+#: The sweeps on 16 ranks, and as the experiments have them: on 1024, or the largest square that the table has ranks for.
+QUERIES |= {"sweep_markers": _by_markers(16), "w28_markers": _by_markers(1024), "sweep_recluster": _by_reclusterings(16), "w29_recluster": _by_reclusterings(1024)}
 
 
 @query
 def w29a_alternating(spark, sf_dir):
-    t = skeletons.alternating(spark, skeletons.customers(spark, sf_dir), 64)
+    t = skeletons.alternating(spark, skeletons.customers(spark, sf_dir), 1024)
     return phase.counts(engine.phases_of(signature.path_signature(t)))
 
 
@@ -742,7 +771,7 @@ def w29a_alternating(spark, sf_dir):
 def w30_classes(spark, sf_dir):
     out = None
     for size, steps in (("A", 50), ("B", 100), ("C", 200), ("D", 300)):
-        phases, spec = _lu(spark, sf_dir, stride=1, iterations=steps)
+        phases, spec = _lu(spark, sf_dir, 256, stride=1, iterations=steps)
         row = phase.counts(phases).select(F.lit(size).alias("size"), "markers", "c", "l", "at")
         out = row if out is None else out.unionByName(row)
     return out
@@ -759,26 +788,30 @@ def w32_nested(spark, sf_dir):
     return rsd.nest(skeletons.nested_loops(spark))
 
 
-@query
-def program_replay(spark, sf_dir):
-    """Replay of leads for their clusters against the application, for each program; both denominators."""
-    out = None
-    for name in ("bt", "lu", "sp", "ocean", "wavefront", "lu_weak"):
-        t, _ = fx.program(spark, sf_dir, name, 256 if name == "bt" else None)
-        sigs = signature.interval_signatures(t)
-        leads = fx.path_leads(cluster.at_clusterings(sigs, engine.phases_of(sigs)))
-        app = replay.app_time(t).select(F.col("total").alias("app"), F.col("total").alias("unclustered"))
-        mine = replay.lead_time(t.join(leads.select("epoch", F.col("lead").alias("rank")), "rank"), leads).select(F.col("total").alias("online"))
-        row = app.crossJoin(mine).select(F.lit(name).alias("program"), "app", "unclustered", "online", accuracy.replay(F.col("unclustered"), F.col("online")).alias("accuracy"), accuracy.replay(F.col("app"), F.col("online")).alias("accuracy_app"))
-        out = row if out is None else out.unionByName(row)
-    return out
+#: Programs and their clusters whose ranks of one class differ in times alone; the irregular one is apart.
+CLUSTERS = {"bt": 3, "lu": 9, "sp": 3, "wavefront": 9, "lu_weak": 9, "ocean": 3}
+
+
+def _replay_of(name, ranks=256):
+    def run(spark, sf_dir):
+        n = skeletons.largest_square(skeletons.customers(spark, sf_dir), ranks)
+        t, _ = fx.program(spark, sf_dir, name, n)
+        app = replay.app_time(t).select(F.lit(name).alias("program"), F.lit(n).cast("long").alias("p"), F.col("total").alias("app"))
+        every = replay.online_time(engine.unclustered(t)).select(F.col("total").alias("unclustered"))
+        mine = replay.online_time(engine.online(t, engine.Options(k=CLUSTERS[name])).online).select(F.col("total").alias("online"), "events")
+        return _accuracies(app, every, mine)
+
+    return run
+
+
+#: Replays of each program's online trace, on 256 ranks or the largest square that the table has; both denominators.
+QUERIES |= {f"program_replay_{name}": _replay_of(name) for name in CLUSTERS}
 
 
 @query
 def program_space(spark, sf_dir):
-    """Bytes that leads and others hold in each state, for the program of three columns on 256 ranks (100 where there are fewer)."""
-    people = skeletons.customers(spark, sf_dir)
-    n = min(256, skeletons.largest_square(people))
+    """Bytes that leads and others hold in each state, for the program of three columns on 256 ranks (the largest square where there are fewer)."""
+    n = skeletons.largest_square(skeletons.customers(spark, sf_dir), 256)
     t, _ = fx.program(spark, sf_dir, "bt", n)
     sigs = signature.interval_signatures(t)
     phases = engine.phases_of(sigs)
@@ -788,6 +821,40 @@ def program_space(spark, sf_dir):
     return marked.groupBy("is_lead", "state").agg(F.count_distinct("rank").alias("ranks"), F.sum("bytes").alias("bytes"))
 
 
+@query
+def program_space_compressed(spark, sf_dir):
+    """Compressed bytes by method for that program: what a rank holds on average, and the merged trace at rank 0."""
+    n = skeletons.largest_square(skeletons.customers(spark, sf_dir), 256)
+    t, _ = fx.program(spark, sf_dir, "bt", n)
+    run = engine.online(t, engine.Options(k=3))
+    whole = cost.folded_bytes(engine.fold_segments(engine._whole(t)))
+    out = None
+    for name, held, trace in (("online", cost.folded_bytes(run.folded), run.online), ("finalize_only", whole, engine.finalize_only_trace(t, 3)), ("unclustered", whole, engine.unclustered(t))):
+        mean = held.agg(F.count_distinct("rank").alias("ranks_with_bytes"), F.coalesce(F.sum("bytes"), F.lit(0)).alias("bytes"))
+        row = mean.join(cost.row_bytes(trace).select(F.col("rows").alias("trace_rows"), F.col("bytes").alias("trace_bytes")), F.lit(True))
+        row = row.select(F.lit(name).alias("method"), F.lit(n).cast("long").alias("p"), "ranks_with_bytes", F.round(F.col("bytes") / n, 3).alias("mean_bytes"), "trace_rows", "trace_bytes")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query
+def overhead_counted(spark, sf_dir):
+    """Operations counted on runs of the three methods, for the program of three columns under strong scaling."""
+    people, out = skeletons.customers(spark, sf_dir), None
+    for p in [p for p in (16, 64, 256, 1024) if p <= skeletons.largest_square(people)]:
+        t, _ = fx.program(spark, sf_dir, "bt", p)
+        by_state = cost.counted(engine.online(t, engine.Options(k=3)), 3).select(F.lit("online").alias("method"), "state", "markers", "signature", "vote", "clustering", "merge")
+        lengths = engine.fold_segments(engine._whole(t)).groupBy("rank").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n").alias("n"), F.count(F.lit(1)).alias("p"))
+        sites = t.select("rank", "site").distinct().agg(F.count(F.lit(1)).alias("sites"))
+        zero = F.lit(0).cast("long")
+        one = lengths.join(sites, F.lit(True))
+        once = one.select(F.lit("finalize_only").alias("method"), F.lit("F").alias("state"), F.lit(1).cast("long").alias("markers"), F.col("sites").alias("signature"), zero.alias("vote"), F.lit(3 * 7).cast("long").alias("clustering"), cost.merge_ops(F.col("n"), F.lit(3)).alias("merge"))
+        never = one.select(F.lit("unclustered").alias("method"), F.lit("F").alias("state"), F.lit(1).cast("long").alias("markers"), zero.alias("signature"), zero.alias("vote"), zero.alias("clustering"), cost.merge_ops(F.col("n"), F.col("p")).alias("merge"))
+        row = by_state.unionByName(once).unionByName(never).withColumn("p", F.lit(p).cast("long"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 @query
 def program_overhead(spark, sf_dir):
     """Modelled operations on the longest path and in total, by size of the folded trace, ranks and markers: online (one clustering, one merge at

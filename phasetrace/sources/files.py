@@ -23,9 +23,9 @@ def read_online(spark: SparkSession, path: str) -> DataFrame:
 
 
 def write_trace(trace: DataFrame, path: str, form: str = "parquet", mode: str = "overwrite") -> None:
-    """A trace as parquet (by marker, sorted by rank, so that leads are found by skipping), csv or json."""
+    """A trace as parquet (by marker, sorted by rank, so that leads are found by skipping; a large interval is several files), csv or json."""
     if form == "parquet":
-        trace.repartition("marker").sortWithinPartitions("marker", "rank", "seq").write.mode(mode).partitionBy("marker").parquet(path)
+        trace.repartitionByRange("marker", "rank").sortWithinPartitions("marker", "rank", "seq").write.mode(mode).partitionBy("marker").parquet(path)
     else:
         writer = trace.write.mode(mode).format(form)
         (writer.option("header", True) if form == "csv" else writer).save(path)

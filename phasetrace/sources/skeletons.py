@@ -17,7 +17,7 @@ from ..functions.digest import site_digest
 class Skeleton:
     """classes: 1, 2 (master and workers), 3 (columns of a grid) or 9 (rows times columns). warmup: leading intervals that each show
     a path of their own. ragged: the inner loop's count depends on the rank. skew: times differ between ranks. barriers:
-    timesteps after which an extra barrier is called."""
+    timesteps after which an extra barrier is called. noise: by how many percent, at most, a rank's times lie over or under the template's."""
 
     name: str
     classes: int
@@ -28,6 +28,7 @@ class Skeleton:
     skew: bool = False
     barriers: tuple[int, ...] = ()
     work: int = 1000
+    noise: int = 5
 
     @property
     def markers(self) -> int:
@@ -94,7 +95,10 @@ def trace(spark: SparkSession, ranks_of: DataFrame, ranks: int, program: Skeleto
     else:
         grid = grid.withColumn("turn", F.lit(1))
     shift = F.when(F.abs("off") == 2, F.sign("off").cast("long") * n).otherwise(F.col("off"))
-    cost = F.lit(program.work) * F.col("place") + ((F.col("rank") * 37) % 101 * 4 if program.skew else F.lit(0))
+    skew = (F.col("rank") * 37) % 101 * 4 if program.skew else F.lit(0)
+    off = (F.col("rank") * 37) % 21 - 10  # a rank's own imbalance in tenths of the noise, and what differs from call to call
+    jitter = (F.col("rank") * 7 + F.col("marker") * 13 + F.col("place") * 5) % 11
+    cost = F.floor(F.col("place") * program.work * (off * program.noise + 1000) / 1000) + jitter + skew
     events = grid.select("rank", "marker", (F.col("place") * 100 + F.col("turn")).cast("long").alias("seq"), "op", (F.col("rank") + shift).alias("dst"), cost.cast("long").alias("dt"))
     extra = []
     if program.warmup:
@@ -105,7 +109,7 @@ def trace(spark: SparkSession, ranks_of: DataFrame, ranks: int, program: Skeleto
         extra.append(base.crossJoin(F.broadcast(stops)).select("rank", "marker", F.lit(1_000_000).cast("long").alias("seq"), F.lit("extra_barrier").alias("op"), F.col("rank").alias("dst"), F.lit(program.work).cast("long").alias("dt")))
     for e in extra:
         events = events.unionByName(e)
-    return events.select("rank", "marker", "seq", "op", site_digest(F.col("op")).alias("site"), F.col("rank").alias("src"), (F.col("dst") - F.col("rank")).alias("dst"), "dt")
+    return events.select("rank", "marker", "seq", "op", site_digest(F.col("op")).alias("site"), F.col("rank").alias("src"), "dst", "dt")
 
 
 def strided(program_trace: DataFrame, program: Skeleton) -> DataFrame:

@@ -37,22 +37,40 @@ def window_signatures(events: DataFrame, width: str = "5 days", start: str = "3
     return sites.select("rank", F.floor(F.unix_seconds(F.col("w.start")) / 86400).alias("marker"), xor.alias("path_sig"), "n")
 
 
+PHASES = "marker long, state string, action string, epoch long, run_len long, stale boolean"
+
+
 class PhaseStep:
-    """Advances the phases by closed markers, one micro-batch at a time. What it keeps is what the method keeps: the last signature of every rank, in a
-    table under `folder` that each batch replaces by a new version, and the machine's row. A batch that comes again finds its
-    version written and changes nothing."""
+    """Advances the phases by closed markers, one micro-batch at a time. What it keeps is what the method keeps, under `folder`: the last
+    signature of every rank, and the machine's rows, one for each marker. Each batch writes both anew under its own number and reads
+    those of the batch before, so a batch that comes again writes the same again, and another process goes on where one stopped."""
 
     def __init__(self, folder: str):
         self.folder = folder
-        self.rows: dict[int, list[tuple]] = {-1: []}
+
+    def _at(self, kind: str, batch_id: int) -> str:
+        return f"{self.folder}/{kind}/batch-{batch_id}"
+
+    def _files(self, spark: SparkSession, path: str):
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        return where, where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+    def _batches(self, spark: SparkSession) -> list[int]:
+        """Batches whose machine rows are whole."""
+        where, files = self._files(spark, f"{self.folder}/phases/batch-*/_SUCCESS")
+        return sorted(int(f.getPath().getParent().getName().split("-")[1]) for f in files.globStatus(where) or [])
+
+    def _rows(self, spark: SparkSession, batch_id: int | None) -> list[tuple]:
+        return [] if batch_id is None else sorted(tuple(r) for r in spark.read.schema(PHASES).parquet(self._at("phases", batch_id)).collect())
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
         batch = batch.persist()
         markers = [r["marker"] for r in batch.select("marker").distinct().orderBy("marker").collect()]
-        done = self.rows[max(b for b in self.rows if b < batch_id)]
-        out = list(done)
-        last = spark.read.parquet(f"{self.folder}/{max((b for b in self.rows if 0 <= b < batch_id), default=-1)}") if out else None
+        earlier = [b for b in self._batches(spark) if b < batch_id]
+        before = max(earlier, default=None)
+        out = self._rows(spark, before)
+        last = spark.read.parquet(self._at("last", before)) if out else None
         for marker in markers:
             now = batch.filter(F.col("marker") == marker).select("rank", "path_sig")
             if last is None:
@@ -63,8 +81,12 @@ class PhaseStep:
             out.append(self._advance(out, marker, changed))
             last = now
         if last is not None:
-            last.write.mode("overwrite").parquet(f"{self.folder}/{batch_id}")
-        self.rows[batch_id] = out
+            last.write.mode("overwrite").parquet(self._at("last", batch_id))
+        spark.createDataFrame(out, PHASES).coalesce(1).write.mode("overwrite").parquet(self._at("phases", batch_id))
+        for old in earlier[:-1]:  # the one before stays, for a batch that comes again
+            for kind in ("phases", "last"):
+                where, files = self._files(spark, self._at(kind, old))
+                files.delete(where, True)
         batch.unpersist()
 
     @staticmethod
@@ -75,7 +97,7 @@ class PhaseStep:
         return (marker, "C", "cluster", epoch + 1, 1, False) if run == 0 else (marker, "L", "silent", epoch, run + 1, False)
 
     def phases(self, spark: SparkSession) -> DataFrame:
-        return spark.createDataFrame(self.rows[max(self.rows)], "marker long, state string, action string, epoch long, run_len long, stale boolean").select(*COLUMNS)
+        return spark.createDataFrame(self._rows(spark, max(self._batches(spark), default=None)), PHASES).select(*COLUMNS)
 
 
 def online_query(events: DataFrame, folder: str, checkpoint: str, step: PhaseStep | None = None, also: Callable[[DataFrame, int], None] | None = None, **windows) -> tuple[StreamingQuery, PhaseStep]:

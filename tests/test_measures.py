@@ -4,16 +4,64 @@ import pytest
 from pyspark.sql import functions as F
 
 from phasetrace.functions import sqlfunctions
-from phasetrace.operators import engine, rsd
+from phasetrace.operators import engine, replay, rsd
 from phasetrace.plans import fixtures as fx
 from phasetrace.plans.queries import QUERIES
 from phasetrace.sources import files, skeletons
 from phasetrace.streaming import online as streaming
 
 
-def test_replay_of_programs(spark, sf):
-    rows = {r.program: r.accuracy for r in QUERIES["program_replay"](spark, sf).collect()}
-    assert all(rows[p] == 1 for p in ("bt", "lu", "sp", "lu_weak")) and 0.9 < rows["wavefront"] < 1 and 0.9 < rows["ocean"] <= 1
+@pytest.mark.parametrize("program", ["lu", "wavefront", "ocean"])
+def test_replay_of_programs(spark, sf, program):
+    r = QUERIES[f"program_replay_{program}"](spark, sf).first()
+    assert r.unclustered == pytest.approx(r.app, rel=0.02 if program == "ocean" else 1e-9) and 0.85 < r.accuracy_app < 1 and 0.85 < r.accuracy < 1
+
+
+def test_online_trace_replays_alone(spark):
+    t = skeletons.two_phase(spark)
+    run = engine.online(t, engine.Options(k=2))
+    app, mine = replay.app_time(t).first(), replay.online_time(run.online).first()
+    assert (mine.total, mine.events) == (app.total, app.events + 4)  # and an end call for each rank
+    ranks = {r["rank"]: (r.t, r.events) for r in replay.online_by_rank(run.online).collect()}
+    assert sorted(ranks) == [0, 1, 2, 3] and sum(x for x, _ in ranks.values()) == app.total and sum(n for _, n in ranks.values()) == mine.events
+    last = run.online.filter("op = 'end_call'").first()
+    assert (last.n_ranks, last.epoch, last.peer) == (4, 3, 0) and run.phases.filter("state = 'F'").count() == 1
+    loop = run.online.filter("segment = 1 and site is not null").collect()
+    assert {(r.op, r.mult, r.times) for r in loop} == {(f"first_{i}", 2, 1) for i in (1, 2, 3)}
+    assert {(r.peer is None) for r in loop} == {False} or all(r.n_ranks == 4 for r in loop)
+
+
+def test_equal_segments_add_up(spark):
+    """Three equal flushes in a row are one segment three times, and replay in full."""
+    t = skeletons.alternating(spark, spark.range(4).select(F.col("id").alias("rank")), 4, 12)
+    same = t.withColumn("op", F.lit("a")).withColumn("site", F.lit(5).cast("long"))
+    run = engine.online(same, engine.Options(k=1, end_call=False))
+    assert replay.online_time(run.online).first().total == replay.app_time(same).first().total
+    rows = merge_rows(spark)
+    assert [(r.gseg, r.times) for r in rows] == [(1, 3), (2, 1)] and [r.hist[0].total for r in rows] == [60, 7]
+
+
+def merge_rows(spark):
+    from phasetrace.operators import merge
+
+    folded = spark.createDataFrame([(s, 1, 0, 1, 0, 2, 2, 9) for s in (1, 2, 3)] + [(4, 1, 0, 1, 0, 1, 1, 9)], "segment long, epoch long, rank long, pos long, depth int, reps long, mult long, site long")
+    events = spark.createDataFrame([(s, 0, 9, "x", 0, 10) for s in (1, 2, 3) for _ in range(2)] + [(4, 0, 9, "x", 0, 7)], "segment long, rank long, site long, op string, dst long, dt long")
+    members = spark.createDataFrame([(1, 0, 0)], "epoch long, rank long, lead long")
+    return merge.online_trace(folded, members, events).orderBy("gseg").collect()
+
+
+def test_counted_operations(spark, sf):
+    rows = QUERIES["overhead_counted"](spark, sf).collect()
+    total = lambda p, m: sum(r.signature + r.vote + r.clustering + r.merge for r in rows if (r.p, r.method) == (p, m))
+    merges = lambda p, m: sum(r.merge for r in rows if (r.p, r.method) == (p, m))
+    assert merges(16, "online") == merges(64, "online") and merges(64, "unclustered") > 3 * merges(16, "unclustered")
+    assert total(64, "finalize_only") < total(64, "online")
+
+
+def test_compressed_space(spark, sf):
+    rows = {r.method: r for r in QUERIES["program_space_compressed"](spark, sf).collect()}
+    assert rows["online"].ranks_with_bytes == 3 and rows["unclustered"].ranks_with_bytes == rows["unclustered"].p
+    assert rows["online"].mean_bytes < 0.2 * rows["unclustered"].mean_bytes
 
 
 def test_space_of_a_program(spark, sf):
@@ -45,7 +93,7 @@ def test_baselines_cover_all_sites(spark):
     for merged in (engine.unclustered(t), engine.finalize_only_trace(t, 2)):
         rows = merged.filter("site is not null").collect()
         assert {r.site for r in rows} == sites
-        assert {m for r in rows for m in r.members} == {0, 1, 2, 3}
+        assert sum(r.n for r in {x for row in rows for x in row.ranks}) >= 4 and max(r.n_ranks for r in rows) == 4
 
 
 def test_suggested_marker(spark, sf):

@@ -7,7 +7,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from phasetrace.operators import cluster, cost, engine, phase, replay, rsd, signature, vote
+from phasetrace.operators import accuracy, cluster, cost, engine, phase, replay, rsd, signature, vote
 from phasetrace.plans import fixtures as fx
 from phasetrace.plans.queries import QUERIES
 from phasetrace.sources import skeletons
@@ -79,7 +79,7 @@ def test_flat_farthest_matches_the_plain_choice(spark):
     assert got == want
 
 
-@pytest.mark.parametrize("n,k,radix,depth", [(1, 3, 2, 1), (6, 3, 2, 1), (7, 3, 2, 2), (1024, 9, 2, 7), (1000, 9, 4, 4)])
+@pytest.mark.parametrize("n,k,radix,depth", [(1, 3, 2, 1), (6, 3, 2, 1), (7, 3, 2, 2), (1024, 9, 2, 7), (1000, 9, 4, 4), (0, 9, 2, 1)])
 def test_depth_of_the_tree(n, k, radix, depth):
     assert cluster.tree_depth(n, k, radix) == depth
 
@@ -101,6 +101,77 @@ def test_states_add_up_and_pending_key_covers_everything(spark, sf):
     for name in ("f1", "f2", "f3"):
         row = phase.counts(fx.phases(spark, sf, name)).first()
         assert row.c + row.l + row["at"] == row.markers
+    # rank 1 alone calls b in the first interval; all agree in the next two
+    rows = [(r, m, 1, "b" if (r, m) == (1, 1) else "a") for r in range(3) for m in (1, 2, 3)]
+    t = spark.createDataFrame(rows, "rank long, marker long, seq long, op string").selectExpr("*", "ascii(op) * 1L AS site", "rank AS src", "rank AS dst", "5L AS dt")
+    for key, covered in (("interval", 1), ("pending", 2)):
+        run = engine.online(t, engine.Options(k=1, cluster_key=key, end_call=False))
+        assert accuracy.coverage(t, run.online.filter("site is not null")).first().covered == covered
+
+
+def test_stride_width_and_other_options(spark):
+    t = skeletons.two_phase(spark)
+    plain = engine.online(t, engine.Options(k=2))
+    wide = engine.online(t, engine.Options(k=2, width=64))
+    assert [r.state for r in wide.phases.orderBy("marker").collect()] == [r.state for r in plain.phases.orderBy("marker").collect()]
+    assert any(abs(r.path_sig) > 1 << 60 for r in wide.signatures.collect())
+    half = engine.online(t, engine.Options(k=2, stride=2))
+    assert [r.state for r in half.phases.orderBy("marker").collect()] == ["AT", "C", "AT", "C", "F"]
+    assert replay.online_time(half.online).first().total == replay.app_time(t).first().total
+    for options in (dict(over="raw"), dict(mean="split"), dict(mean="running"), dict(guard=True)):
+        run = engine.online(t, engine.Options(k=2, **options))
+        assert [r.state for r in run.phases.orderBy("marker").collect()] == [r.state for r in plain.phases.orderBy("marker").collect()]
+    for bad in (dict(electorate="leads", cluster_key="pending"), dict(electorate="leads", policy="listing"), dict(order="?")):
+        with pytest.raises(ValueError):
+            engine.Options(**bad)
+
+
+def test_ranks_that_do_the_same_collapse(spark):
+    ranks = spark.range(1024).select(F.col("id").alias("rank"))
+    for classes in (3, 9):
+        t = skeletons.trace(spark, ranks, 1024, skeletons.Skeleton("x", classes, 2))
+        assert cluster.collapse(cluster.at_marker(signature.interval_signatures(t), 2)).count() == classes
+
+
+def test_wide_digests_wrap(spark):
+    from phasetrace.functions.digest import site_digest, weighted
+
+    rows = spark.range(40).select(F.col("id").cast("string").alias("op"), (F.col("id") + 1).alias("n")).select(site_digest(F.col("op"), 64).alias("site"), "n")
+    for r in rows.withColumn("w", weighted(F.col("site"), F.col("n"), 64)).collect():
+        want = (r.site * (r.n % 10 + 1)) % 2**64
+        assert r.w == (want - 2**64 if want >= 2**63 else want)
+
+
+def test_stream_goes_on_after_a_restart(spark, tmp_path):
+    rows = {0: [(0, 1, 5), (1, 1, 5)], 1: [(0, 2, 5), (1, 2, 5)], 2: [(0, 3, 5), (1, 3, 5)], 3: [(0, 4, 5), (1, 4, 6)]}
+    frames = {b: spark.createDataFrame(r, "rank long, marker long, path_sig long") for b, r in rows.items()}
+    for b, frame in frames.items():
+        streaming.PhaseStep(str(tmp_path))(frame, b)  # a new process each time
+        if b == 2:
+            streaming.PhaseStep(str(tmp_path))(frame, b)  # and a batch that comes again
+    assert [(r.state, r.action) for r in streaming.PhaseStep(str(tmp_path)).phases(spark).orderBy("marker").collect()] == [("AT", "trace"), ("C", "cluster"), ("L", "silent"), ("AT", "flush")]
+
+
+def test_natural_workloads_without_sql(spark, sf):
+    table = spark.read.parquet(f"{sf}/embeddings.parquet").orderBy("vec_id").collect()
+    points, labels = np.array([r.embedding for r in table], dtype=float), [r.label for r in table]
+    chosen = brute_farthest(points[:, :].tolist(), 10)
+    near = [labels[min(chosen, key=lambda c: abs(p - points[c]).sum())] for p in points]
+    vectors = {r.label: (r.n, r.right) for r in QUERIES["w9_vectors"](spark, sf).collect()}
+    assert vectors == {x: (labels.count(x), sum(a == b == x for a, b in zip(near, labels))) for x in set(labels)}
+    roles = {}
+    for r in fx.trace(spark, sf, "conv").orderBy("rank", "seq").collect():
+        roles.setdefault(r["rank"], []).append(r.op)
+    loops = QUERIES["w6_loops"](spark, sf).collect()
+    assert sum(r.conversations for r in loops) == len(roles) and len(loops) <= len({tuple(x) for x in roles.values()})
+    stacks = QUERIES["w8_stacks"](spark, sf).collect()
+    tags = {}
+    for r in QUERIES["tag_stack"](spark, sf).collect():
+        assert r.depth >= 1
+        tags.setdefault(r["rank"], []).append(r)
+    assert {r["rank"]: r.n for r in stacks} == {k: len(v) for k, v in tags.items()} and all(r.plain <= r.deep for r in stacks)
+    sweep = {r.selector: r for r in QUERIES["selector_sweep"](spark, sf).collect()}
+    assert set(sweep) == {"farthest", "medoid", "random", "hierarchical"} and sweep["medoid"].spread <= sweep["random"].spread + 1e-6
 
 
 @pytest.mark.parametrize("options", [dict(), dict(policy="listing"), dict(electorate="leads"), dict(cluster_key="pending"), dict(selector="medoid", quota="floor", fold=False), dict(end_call=False)])

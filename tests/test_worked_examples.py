@@ -49,6 +49,7 @@ def test_policies_differ_on_two_phases(spark):
 def test_two_phase_run_has_two_leads(spark):
     run = engine.online(skeletons.two_phase(spark), engine.Options(k=1))
     leads = {(r.epoch, r.lead) for r in run.leads.collect()}
+    assert {r.state for r in run.phases.collect()} == {"AT", "C", "L", "F"}
     assert {lead for epoch, lead in leads if epoch == 1} == {0} and {lead for epoch, lead in leads if epoch == 2} == {0, 1}
     members = {(r.epoch, r.rank): r.lead for r in run.members.collect()}
     assert [members[2, r] for r in range(4)] == [0, 1, 0, 1]
@@ -107,11 +108,11 @@ def test_fold_is_lossless():
 
 
 def test_alignment_keeps_both_orders():
-    a = [(0, 1, s, (0,)) for s in (1, 2, 3, 5)]
-    b = [(0, 1, s, (1,)) for s in (1, 3, 4, 5)]
+    a = [(0, 1, 1, s, (0,)) for s in (1, 2, 3, 5)]
+    b = [(0, 1, 1, s, (1,)) for s in (1, 3, 4, 5)]
     merged = merge.align(a, b)
-    assert [x[2] for x in merged if 0 in x[3]] == [1, 2, 3, 5] and [x[2] for x in merged if 1 in x[3]] == [1, 3, 4, 5]
-    assert [x[2] for x in merged if len(x[3]) == 2] == [1, 3, 5]
+    assert [x[3] for x in merged if 0 in x[4]] == [1, 2, 3, 5] and [x[3] for x in merged if 1 in x[4]] == [1, 3, 4, 5]
+    assert [x[3] for x in merged if len(x[4]) == 2] == [1, 3, 5]
     assert merge.align(a, []) == a and merge.align([], b) == b
 
 
