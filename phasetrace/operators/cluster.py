@@ -205,12 +205,13 @@ def flat_topk(candidates: DataFrame, quotas: DataFrame, method: str = "farthest"
     rounds = rounds or int(quotas.agg(F.max("quota")).first()[0] or 1)
     key = ["epoch", "path_sig"]
     seeds = rows.groupBy(*key).agg(F.min("lead").alias("chosen"))
-    rows = rows.join(seeds, key).withColumn("picked", F.when(F.col("lead") == F.col("chosen"), 1)).drop("chosen").withColumn("gap", F.lit(float("inf")))
+    rows = cut(rows.join(seeds, key).withColumn("picked", F.when(F.col("lead") == F.col("chosen"), 1)).drop("chosen").withColumn("gap", F.lit(float("inf"))))
     for n in range(2, rounds + 1):
         last = rows.filter(F.col("picked") == n - 1).select(*key, F.col("src_sig").alias("sx"), F.col("dst_sig").alias("sy"))
         rows = rows.join(last, key, "left").withColumn("gap", F.least("gap", F.coalesce(distance((F.col("src_sig"), F.col("dst_sig")), (F.col("sx"), F.col("sy")), metric), F.lit(float("inf"))))).drop("sx", "sy")
         best = rows.filter("picked is null").groupBy(*key).agg(F.max(F.struct("gap", -F.col("lead"))).alias("b")).select(*key, (-F.col("b.col2")).alias("next"))
         rows = rows.join(best, key, "left").withColumn("picked", F.when((F.col("lead") == F.col("next")) & (F.col("quota") >= n), n).otherwise(F.col("picked"))).drop("next")
+        rows = cut(rows)  # each round reads the one before three times
     return rows.filter("picked is not null").select(*CANDIDATE)
 
 
