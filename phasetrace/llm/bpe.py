@@ -254,11 +254,22 @@ class Codec:
         return b"".join([labels[i] for i in np.frombuffer(ids, dtype="<u4").tolist()]).decode(errors="replace")
 
 
+def _model(path: str) -> dict:
+    with open(path, encoding="utf-8") as f:
+        return json.load(f)
+
+
+def labels(path: str) -> tuple[dict[bytes, int], dict[str, int]]:
+    """The bytes of each token of a vocabulary file with its id, and the added tokens apart."""
+    model = _model(path)
+    letters, added = byte_letters(), {t["content"]: t["id"] for t in model.get("added_tokens", [])}
+    return {bytes(letters[c] for c in t): i for t, i in model["model"]["vocab"].items() if t not in added}, added
+
+
 @functools.lru_cache(maxsize=2)
 def codec(path: str) -> Codec:
     """The codec of a vocabulary file of the tokenizers library (byte-level BPE), one for each worker process."""
-    with open(path, encoding="utf-8") as f:
-        model = json.load(f)
+    model = _model(path)
     merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["model"]["merges"]]
     added = {t["content"]: t["id"] for t in model.get("added_tokens", [])}
     return Codec(MergeAutomaton(model["model"]["vocab"], merges, added))

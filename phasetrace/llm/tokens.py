@@ -77,17 +77,15 @@ class Encoder:
     def __init__(self, path: str):
         import tiktoken
 
-        self.codec = bpe.codec(path)
-        automaton = self.codec.automaton
-        ranks = {b: i for b, i in automaton.token.items()}
-        pattern = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-        self.fast = tiktoken.Encoding("ids", pat_str=pattern, mergeable_ranks=ranks, special_tokens=automaton.added)
+        self.path = path
+        ranks, added = bpe.labels(path)
+        self.fast = tiktoken.Encoding("ids", pat_str=bpe.SPLIT.pattern, mergeable_ranks=ranks, special_tokens=added)
 
     def encode(self, text: str | None) -> np.ndarray:
         if not text:
             return np.zeros(0, dtype=np.uint32)
         if len(text) >= 4000 and _LONG.search(text):
-            return np.frombuffer(self.codec.encode(text), dtype="<u4")
+            return np.frombuffer(bpe.codec(self.path).encode(text), dtype="<u4")  # compiled when first needed
         return np.asarray(self.fast.encode_to_numpy(text, allowed_special="all"), dtype=np.uint32)
 
 
