@@ -140,16 +140,41 @@ def online_trace(folded: DataFrame, member_rows: DataFrame, lead_events: DataFra
     Segments stand in order, one after the other; with fold, a segment equal to the one before it, ranks included, raises that
     one's count instead and adds its times to the histograms. A replay needs no other table.
     """
+    return measured_trace(folded, member_rows, site_stats(lead_events), radix, fold)
+
+
+ONLINE = ["gseg", "times", "segment", "epoch", "pos", "depth", "reps", "mult", "site", "op", "peer", "leads", "n_ranks", "ranks", "hist"]
+
+
+def measured_trace(folded: DataFrame, member_rows: DataFrame, stats: DataFrame, radix: int = 2, fold: bool = True) -> DataFrame:
+    """The online trace from what `site_stats` gives of the leads' events, for callers that hold no single events."""
     merged = Merged(folded, member_rows, radix)
     ranks = cut(merged.ranks())
     full = merged.rows.join(ranks, ["segment", "forms"])
-    text = F.concat_ws("|", F.col("depth").cast("string"), F.col("reps").cast("string"), F.coalesce(F.col("site").cast("string"), F.lit("-")), F.md5(ranklist.text(F.col("ranks"))))
-    digests = full.groupBy("segment").agg(F.md5(F.concat_ws(";", F.transform(F.array_sort(F.collect_list(F.struct("pos", text.alias("t")))), lambda p: p.t)).cast("binary")).alias("digest"))
-    runs = cut(_runs(digests, fold))
+    runs = cut(_runs(_digests(full), fold))
     first = runs.groupBy("gseg").agg(F.min("segment").alias("segment"), F.count(F.lit(1)).alias("times"))
-    measured = merged.measured(site_stats(lead_events), runs.select("segment", "gseg"))
-    out = full.join(first, "segment").join(measured, ["gseg", "forms", "site"], "left")
-    return out.select("gseg", "times", "segment", "epoch", "pos", "depth", "reps", "mult", "site", "op", "peer", F.col("forms").alias("leads"), "n_ranks", "ranks", "hist")
+    measured = merged.measured(stats, runs.select("segment", "gseg"))
+    return full.join(first, "segment").join(measured, ["gseg", "forms", "site"], "left").withColumnRenamed("forms", "leads").select(*ONLINE)
+
+
+def grown(segments: DataFrame, fold: bool = True) -> DataFrame:
+    """The online trace of segments that were merged one by one, each as online trace rows of its own: equal ones in a row become one, with the
+    histograms of all of them; an end-point that differs between them is filtered."""
+    runs = _runs(_digests(segments), fold)
+    first = runs.groupBy("gseg").agg(F.min("segment").alias("segment"), F.count(F.lit(1)).alias("times"))
+    rows = segments.drop("gseg", "times").join(runs, "segment")
+    bins = rows.select("gseg", "pos", F.explode("hist").alias("b")).groupBy("gseg", "pos", "b.bin").agg(F.sum("b.n").alias("n"), F.sum("b.total").alias("total"))
+    hists = bins.groupBy("gseg", "pos").agg(F.sort_array(F.collect_list(F.struct("bin", "n", "total"))).alias("hist"))
+    same = (F.min("peer") == F.max("peer")) & (F.count("peer") == F.count(F.lit(1)))
+    peers = rows.groupBy("gseg", "pos").agg(F.when(same, F.min("peer")).alias("peer"))
+    out = rows.drop("hist", "peer").join(first, ["gseg", "segment"])
+    return out.join(peers, ["gseg", "pos"]).join(hists, ["gseg", "pos"], "left").select(*ONLINE)
+
+
+def _digests(full: DataFrame) -> DataFrame:
+    """(segment, digest) of merged segments, over structure and ranks."""
+    text = F.concat_ws("|", F.col("depth").cast("string"), F.col("reps").cast("string"), F.coalesce(F.col("site").cast("string"), F.lit("-")), F.md5(ranklist.text(F.col("ranks"))))
+    return full.groupBy("segment").agg(F.md5(F.concat_ws(";", F.transform(F.array_sort(F.collect_list(F.struct("pos", text.alias("t")))), lambda p: p.t)).cast("binary")).alias("digest"))
 
 
 def _runs(digests: DataFrame, fold: bool) -> DataFrame:
@@ -178,4 +203,4 @@ def finalize(trace: DataFrame, end_marker: int, op: str = "end_call") -> DataFra
     return trace.select(event.columns).unionByName(event)
 
 
-__all__ = ["Merged", "align", "by_structure", "end_events", "finalize", "fold_segments", "lead_merge", "online_trace", "site_stats", "tree"]
+__all__ = ["Merged", "align", "by_structure", "end_events", "finalize", "fold_segments", "grown", "lead_merge", "measured_trace", "online_trace", "site_stats", "tree"]

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from ..functions import digest, lineage
 from ..operators import accuracy, cluster, cost, endpoint, engine, markers, merge, params, phase, ranklist, replay, rsd, signature, vote
 from ..sources import skeletons, tables
+from ..streaming import leads as stream_leads
 from ..streaming import online as streaming
 from . import fixtures as fx
 
@@ -511,6 +512,20 @@ def stream_parity(spark, sf_dir):
     return sums.join(spark.createDataFrame(phases, "marker long, state string, action string"), "marker")
 
 
+@query
+def stream_online(spark, sf_dir):
+    """The online trace that a stream of the regions' days leaves: clustered, led and merged as each day closes."""
+    tmp = f"{lineage.shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    rows = tables.regional_events(spark, sf_dir, streaming.read_events(spark, sf_dir))
+    q, step = stream_leads.lead_query(stream_leads.window_sites(rows, "1 day"), f"{tmp}/state", f"{tmp}/checkpoint")
+    q.awaitTermination()
+    trace = step.online(spark, finish=True)
+    shown = ["gseg", "times", "segment", "epoch", "pos", "reps", "mult", "site", "op", "peer", "n_ranks"]
+    if trace is None:  # no two days were alike
+        return spark.createDataFrame([], "gseg long, times long, segment long, epoch long, pos long, reps long, mult long, site long, op string, peer long, n_ranks long, ranks string")
+    return trace.select(*shown, ranklist.text(F.col("ranks")).alias("ranks"))
+
+
 # --- measures -------------------------------------------------------------------------------------------------------------
 
 

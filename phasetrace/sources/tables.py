@@ -69,14 +69,24 @@ def restless(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-def regional(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Regions of users as ranks and days as intervals: a long lead phase."""
+def _of_regions(spark: SparkSession, sf_dir: str, events: DataFrame) -> DataFrame:
     customers = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey")
     nations = table(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey")
-    rows = table(spark, sf_dir, "events").join(customers, F.col("user_id") == F.col("c_custkey")).join(nations, F.col("c_nationkey") == F.col("n_nationkey"))
+    return events.join(customers, F.col("user_id") == F.col("c_custkey")).join(nations, F.col("c_nationkey") == F.col("n_nationkey"))
+
+
+def regional(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Regions of users as ranks and days as intervals: a long lead phase."""
+    rows = _of_regions(spark, sf_dir, table(spark, sf_dir, "events"))
     return as_trace(rows, F.col("n_regionkey"), _days("ts"), [F.col("ts"), F.col("event_id")], F.col("event_type"), F.col("user_id"), _k(), F.unix_micros(F.col("ts").cast("timestamp")))
 
 
+def regional_events(spark: SparkSession, sf_dir: str, events: DataFrame) -> DataFrame:
+    """(ts, rank, op, src, dst) of the same events, which may come as a stream."""
+    rows = _of_regions(spark, sf_dir, events)
+    return rows.select("ts", F.col("n_regionkey").cast("long").alias("rank"), F.col("event_type").alias("op"), F.col("user_id").cast("long").alias("src"), _k().alias("dst"))
+
+
 def ordered(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nations of customers as ranks and quarters as intervals: a change at the end of the run."""
     customers = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey")

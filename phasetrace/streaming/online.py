@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from ..functions.digest import site_digest
+from ..operators import vote
 from ..operators.phase import COLUMNS
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -71,15 +72,14 @@ class PhaseStep:
         before = max(earlier, default=None)
         out = self._rows(spark, before)
         last = spark.read.parquet(self._at("last", before)) if out else None
+        rows = batch.select("rank", "marker", "path_sig")
+        if last is not None:
+            rows = rows.unionByName(last.select("rank", F.lit(out[-1][0]).cast("long").alias("marker"), "path_sig"))
+        changed = {r["marker"]: r["n_changed"] for r in vote.count(rows).select("marker", "n_changed").collect()} if markers else {}
         for marker in markers:
-            now = batch.filter(F.col("marker") == marker).select("rank", "path_sig")
-            if last is None:
-                changed = None
-            else:
-                both = now.join(last.withColumnRenamed("path_sig", "before"), "rank", "full_outer")
-                changed = both.agg(F.count_if(~F.col("path_sig").eqNullSafe(F.col("before")))).first()[0]
-            out.append(self._advance(out, marker, changed))
-            last = now
+            out.append(self._advance(out, marker, changed[marker] if out else None))
+        if markers:
+            last = batch.filter(F.col("marker") == markers[-1]).select("rank", "path_sig")
         if last is not None:
             last.write.mode("overwrite").parquet(self._at("last", batch_id))
         spark.createDataFrame(out, PHASES).coalesce(1).write.mode("overwrite").parquet(self._at("phases", batch_id))

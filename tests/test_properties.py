@@ -7,10 +7,12 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from phasetrace.operators import accuracy, cluster, cost, engine, phase, replay, rsd, signature, vote
+from phasetrace.functions import lineage
+from phasetrace.operators import accuracy, cluster, cost, engine, phase, ranklist, replay, rsd, signature, vote
 from phasetrace.plans import fixtures as fx
 from phasetrace.plans.queries import QUERIES
-from phasetrace.sources import skeletons
+from phasetrace.sources import skeletons, tables
+from phasetrace.streaming import leads as stream_leads
 from phasetrace.streaming import online as streaming
 
 
@@ -262,3 +264,59 @@ def test_structure_and_ratio(spark, sf):
     back = rsd.expand(rsd.nest(t)).select("rank", "seq", "site")
     assert back.exceptAll(t.select("rank", "seq", "site")).count() == 0 and back.count() == t.count()
     assert cost.asymptotic(spark, [(8, 1024, 9, 1)]).first().vote == 10.0
+
+
+STRUCTURE = ["segment", "pos", "depth", "reps", "mult", "site", "op", "n_ranks", "ranks", "times"]
+
+
+def structure(trace):
+    """Rows of an online trace with segments numbered from 1."""
+    rows = [(r.segment, r.pos, r.depth, r.reps, r.mult, r.site, r.op, r.n_ranks, tuple(tuple(x) for x in r.ranks), r.times) for r in trace.select(*STRUCTURE).collect()]
+    number = {s: i for i, s in enumerate(sorted({r[0] for r in rows}), 1)}
+    return sorted((number[r[0]], *r[1:]) for r in rows)
+
+
+def closed_regions(spark, sf):
+    """The regions' trace without the last day, which no watermark closes."""
+    trace = tables.regional(spark, sf)
+    return trace.filter(F.col("marker") < trace.agg(F.max("marker")).first()[0])
+
+
+def test_streamed_trace_agrees_with_batch(spark, sf):
+    assert not QUERIES["stream_online"](spark, sf).collect()  # with so few events no day is like the one before
+    sf = sf.replace("sf0.001", "sf0.01")
+    got = QUERIES["stream_online"](spark, sf).select("gseg", "times", "epoch", "pos", "reps", "site", "op", "n_ranks", "ranks").collect()
+    want = engine.online(closed_regions(spark, sf), engine.Options(order="none", end_call=False)).online
+    want = want.select("gseg", "times", "epoch", "pos", "reps", "site", "op", "n_ranks", ranklist.text(F.col("ranks")).alias("ranks")).collect()
+    assert got and sorted(map(tuple, got)) == sorted(map(tuple, want))
+
+
+def made_events(spark):
+    """Six ranks over twelve days: alike for days, then otherwise, and ranks 4 and 5 with paths of their own for a while."""
+    rows, n = [], 0
+    for day in range(1, 13):
+        for rank in range(6):
+            ops = ["a", "b", "a"] if day <= 4 else ["b", "c"] if day <= 7 or rank < 4 else ["c", "d", "d"]
+            for i, op in enumerate(ops):
+                n += 1
+                rows.append((n, day * 86400 + i * 60 + rank, rank, op, rank, rank + 1 + (i if rank == 2 else 0)))
+    return spark.createDataFrame(rows, "n long, t long, rank long, op string, src long, dst long").withColumn("ts", F.timestamp_seconds("t"))
+
+
+def test_streamed_leads_go_on_after_a_restart(spark, tmp_path):
+    events = made_events(spark)
+    sites = lineage.cut(stream_leads.window_sites(events, "1 day", streaming=False))
+    options = engine.Options(k=3, order="none", end_call=False)
+    for batch, days in enumerate([(1, 2, 3), (4, 5), (), (6, 7, 8, 9), (10,), (11, 12)]):
+        for _ in range(2 if batch in (1, 3) else 1):  # two batches come again
+            stream_leads.LeadStep(str(tmp_path), options)(sites.filter(F.col("marker").isin(*days) if days else F.lit(False)), batch)  # a new process each time
+    step = stream_leads.LeadStep(str(tmp_path), options)
+    trace = tables.as_trace(events, F.col("rank"), F.floor(F.col("t") / 86400), [F.col("n")], F.col("op"), F.col("src"), F.col("dst"), F.unix_micros("ts"))
+    run = engine.online(trace, options)
+    assert [tuple(r) for r in step.phases(spark).select("marker", "state", "epoch").orderBy("marker").collect()] == [tuple(r) for r in run.phases.select("marker", "state", "epoch").orderBy("marker").collect()]
+    assert structure(step.online(spark, finish=True)) == structure(run.online)
+    last = run.members.groupBy().agg(F.max("epoch")).first()[0]
+    assert sorted(map(tuple, step.members(spark).select("epoch", "rank", "lead").collect())) == sorted(map(tuple, run.members.filter(F.col("epoch") == last).select("epoch", "rank", "lead").collect()))
+    assert all(sum(b.n for b in r.hist) == r.mult * r.times * len(r.leads) or r.n_ranks > len(r.leads) for r in step.online(spark).collect())
+    with pytest.raises(ValueError):
+        stream_leads.LeadStep(str(tmp_path), engine.Options())
