@@ -1,6 +1,7 @@
 """The training-data operators against plain versions, on the small tables and on awkward rows."""
 
 import hashlib
+import math
 import os
 import re
 import zlib
@@ -567,3 +568,32 @@ def test_very_long_texts(spark, sf):
 def test_every_operator_has_a_query():
     assert sorted(int(k.split("_")[0][2:]) for k in llm.queries()) == list(range(1, 11))
     assert os.path.exists(bpe.vocabulary_path())
+
+
+@pytest.mark.parametrize("prior, overfit", [(0.4, False), (0.9, True)])
+def test_classifier_against_a_plain_risk(prior, overfit):
+    """The same steps with gradients of the plain risk by finite differences; with a large prior its second part falls below zero."""
+    rng = np.random.default_rng(3)
+    positive, unlabelled = rng.normal(1, 1, (40, 3)), rng.normal(0, 1, (90, 3))
+    steps, rate, decay = 30, 0.05, 1e-4
+    model = classifier.fit(positive, unlabelled, prior, steps, rate, decay)
+    scaled = [np.c_[np.clip((x - unlabelled.mean(0)) / (unlabelled.std(0) + 1e-3), -8, 8), np.ones(len(x))] for x in (positive, unlabelled)]
+
+    def parts(theta):
+        as_good = [sum(1 / (1 + math.exp(-float(row @ theta))) for row in x) / len(x) for x in scaled]  # what a good one loses as bad
+        return prior * (1 - as_good[0]), as_good[1] - prior * as_good[0]
+
+    def slope(f, theta, h=1e-6):
+        return np.array([(f(theta + h * e) - f(theta - h * e)) / (2 * h) for e in np.eye(len(theta))])
+
+    theta, m, v, undone = np.zeros(4), np.zeros(4), np.zeros(4), 0
+    for t in range(1, steps + 1):
+        if parts(theta)[1] >= 0:
+            grad = slope(lambda x: sum(parts(x)), theta)
+        else:
+            grad, undone = -slope(lambda x: parts(x)[1], theta), undone + 1
+        grad = grad + decay * np.r_[theta[:-1], 0]
+        m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad**2
+        theta = theta - rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
+    assert bool(undone) == overfit
+    assert np.allclose(np.r_[model.weights, model.bias], theta, atol=1e-4)
