@@ -26,12 +26,14 @@ WITH d AS (SELECT doc_id, {_WORDS} AS ws FROM documents),
 w AS (SELECT doc_id, s, md5(array_to_string(ws[s : s + {rlz.WINDOW - 1}], ' ')) AS win
       FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - {rlz.WINDOW - 2})) AS s FROM d WHERE len(ws) >= {rlz.WINDOW})),
 again AS (SELECT doc_id, s FROM (SELECT *, row_number() OVER (PARTITION BY win ORDER BY doc_id, s) AS nth FROM w) WHERE nth > 1),
+runs AS (SELECT doc_id, count(*) AS n FROM (SELECT doc_id, s - lag(s) OVER (PARTITION BY doc_id ORDER BY s) AS step FROM again) WHERE step IS NULL OR step > 1 GROUP BY doc_id),
 gone AS (SELECT doc_id, list(DISTINCT i) AS places FROM (SELECT doc_id, unnest(range(s, s + {rlz.WINDOW})) AS i FROM again) GROUP BY doc_id),
 kept AS (SELECT d.doc_id, ws, coalesce(places, []) AS places FROM d LEFT JOIN gone g ON g.doc_id = d.doc_id),
 flat AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS i FROM kept),
 cut AS (SELECT doc_id, unnest(places) AS i FROM kept),
 rest AS (SELECT doc_id, string_agg(word, ' ' ORDER BY i) AS body FROM flat ANTI JOIN cut USING (doc_id, i) GROUP BY doc_id)
-SELECT k.doc_id, len(ws) AS n_words, len(places) AS n_removed, sha256(coalesce(body, '')) AS kept_sha256 FROM kept k LEFT JOIN rest r ON r.doc_id = k.doc_id
+SELECT k.doc_id, len(ws) AS n_words, len(places) AS n_removed, sha256(coalesce(body, '')) AS kept_sha256, coalesce(u.n, 0) AS n_factors
+FROM kept k LEFT JOIN rest r ON r.doc_id = k.doc_id LEFT JOIN runs u ON u.doc_id = k.doc_id
 """
 
 

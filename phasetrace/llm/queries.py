@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import classifier, dedup, licenses, packing, quality, rlz, secrets, simhash, tokens
 from .common import table
@@ -17,7 +18,7 @@ def op1_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rlz.parse(table(spark, sf_dir, "documents")).drop("factors", "kept")
+    return rlz.parse(table(spark, sf_dir, "documents")).withColumn("n_factors", F.size("factors").cast("long")).drop("factors", "kept")
 
 
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -113,7 +113,6 @@ def _parse(window: int, gram: int):
                 w = words(part.column("text"))
                 n = len(part)
                 counts = np.diff(w.first)
-                copied = np.zeros(len(w.digest) + 1, dtype=np.int32)
                 dup = heads = np.zeros(0, dtype=np.int64)
                 starts, at = _candidates(w, part.column("alone").fill_null([]), window, gram)
                 if len(starts):
@@ -132,25 +131,21 @@ def _parse(window: int, gram: int):
                         new[mine] = np.isin(key[mine], own[bounds[d] : bounds[d + 1]])
                     found = again | ~new
                     dup, heads = starts[found], key[found].view(np.int64)
-                    np.add.at(copied, dup, 1)
-                    np.add.at(copied, dup + window, -1)
-                gone = np.cumsum(copied[:-1]) > 0
-                whole = ~part.column("first_copy").to_numpy(zero_copy_only=False).astype(bool) & (counts >= window)
-                gone |= np.repeat(whole, counts)
+                factors = greedy_factors(dup, heads, w.first, window)
+                for i in np.flatnonzero(~part.column("first_copy").to_numpy(zero_copy_only=False).astype(bool) & (counts >= window)).tolist():
+                    factors[i] = [{"start": 0, "length": int(counts[i]), "head": None}]
+                gone = np.zeros(len(w.digest), dtype=bool)  # what the factors cover; other words are literals
+                for i, found in factors.items():
+                    for f in found:
+                        gone[w.first[i] + f["start"] : w.first[i] + f["start"] + f["length"]] = True
                 sums = np.concatenate([[0], np.cumsum(gone)])
                 removed = sums[w.first[1:]] - sums[w.first[:-1]]
-                factors = greedy_factors(dup, heads, w.first, window)
-                spans, texts_left = [], []
+                spans, texts_left = [factors.get(i, []) for i in range(n)], []
                 for i in range(n):
                     a, b = w.first[i], w.first[i + 1]
-                    if whole[i]:
-                        spans.append([{"start": 0, "length": b - a, "head": None}])
-                        kept = b""
-                    elif removed[i]:
-                        spans.append(factors.get(i, []))
+                    if removed[i]:
                         kept = b" ".join([w.bytes_of(j) for j in (np.flatnonzero(~gone[a:b]) + a).tolist()])
                     else:
-                        spans.append([])
                         kept = b" ".join((part.column("text")[i].as_py() or "").encode().split())
                     texts_left.append(kept)
                 yield batch_of(PARSED, [part.column("doc_id"), counts, removed, pa.array(spans, type=PARSED.field("factors").type), [hashlib.sha256(k).hexdigest() for k in texts_left], pa.array(texts_left, type=pa.binary()).cast(pa.string())])
