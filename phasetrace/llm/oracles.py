@@ -68,7 +68,7 @@ rep AS (SELECT doc_id, count(DISTINCT i) AS n FROM (SELECT doc_id, unnest(range(
 l AS (SELECT doc_id, host, line, list_filter(regexp_split_to_array(line, '{BLANKS}'), lambda x: x <> '') AS parts FROM (SELECT doc_id, host, unnest(string_split(text, chr(10))) AS line FROM d)),
 dup AS (SELECT doc_id, sum(c - 1) AS n FROM (SELECT doc_id, line, count(*) AS c FROM l WHERE len(parts) > 0 GROUP BY doc_id, line) GROUP BY doc_id),
 k AS (SELECT doc_id, host, translate(array_to_string(parts, ' '), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS line, sum(len(parts)) AS words FROM l WHERE len(parts) > 0 GROUP BY ALL),
-common AS (SELECT host, line FROM k JOIN (SELECT host, count(*) AS docs FROM d GROUP BY host) USING (host) GROUP BY host, line, docs HAVING count(*) > {quality.LEAST} AND count(*) > {quality.SHARE} * docs),
+common AS (SELECT host, line FROM k JOIN (SELECT host, count(*) AS docs FROM d GROUP BY host) USING (host) GROUP BY host, line, docs HAVING count(*) > {quality.MOST} OR count(*) > {quality.LEAST} AND count(*) > {quality.SHARE} * docs),
 lost AS (SELECT doc_id, sum(words) AS n FROM k SEMI JOIN common USING (host, line) GROUP BY doc_id),
 c AS (SELECT d.doc_id, len(ws) AS n_words, length(array_to_string(ws, '')) AS word_chars, length(regexp_replace(text, '[^#*$%&|<>]', '', 'g')) AS n_symbols,
              coalesce(dup.n, 0)::BIGINT AS n_dup_lines, coalesce(rep.n, 0) AS n_repeat_words, len(ws) - coalesce(lost.n, 0)::BIGINT AS words_left
