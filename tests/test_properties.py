@@ -2,6 +2,7 @@
 
 import itertools
 
+import duckdb
 import numpy as np
 import pandas as pd
 import pytest
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from phasetrace.functions import lineage
 from phasetrace.operators import accuracy, cluster, cost, engine, phase, ranklist, replay, rsd, signature, vote
 from phasetrace.plans import fixtures as fx
+from phasetrace.plans.oracles import ORACLES
 from phasetrace.plans.queries import QUERIES
 from phasetrace.sources import skeletons, tables
 from phasetrace.streaming import leads as stream_leads
@@ -111,6 +113,21 @@ def test_states_add_up_and_pending_key_covers_everything(spark, sf):
         assert accuracy.coverage(t, run.online.filter("site is not null")).first().covered == covered
 
 
+def test_end_call_clusters_what_is_pending(spark, sf, tmp_path):
+    """A supplier without one kind of line in the last year ends the lead phase with a flush: the end call alone is left, and all ranks share it."""
+    lines = f"SELECT * FROM '{sf}/lineitem.parquet' WHERE NOT (l_suppkey = 3 AND year(l_shipdate) = 2001 AND l_returnflag = 'R' AND l_linestatus = 'O')"
+    duck = duckdb.connect()
+    duck.execute(f"COPY ({lines}) TO '{tmp_path}/lineitem.parquet'")
+    duck.execute(f"COPY (FROM '{sf}/supplier.parquet') TO '{tmp_path}/supplier.parquet'")
+    for name in ("lineitem", "supplier"):
+        duck.execute(f"CREATE VIEW {name} AS FROM '{tmp_path}/{name}.parquet'")
+    assert fx.phases(spark, str(tmp_path), "f1").orderBy("marker").collect()[-1].action == "flush"
+    for name in ("final_step", "online_steady"):
+        got, want = QUERIES[name](spark, str(tmp_path)).toArrow(), duck.sql(ORACLES[name]).to_arrow_table()
+        ordered = lambda t: sorted((tuple(r[c] for c in sorted(t.column_names)) for r in t.to_pylist()), key=str)
+        assert ordered(got) == ordered(want)
+
+
 def test_stride_width_and_other_options(spark):
     t = skeletons.two_phase(spark)
     plain = engine.online(t, engine.Options(k=2))
