@@ -283,6 +283,19 @@ def test_structure_and_ratio(spark, sf):
     assert cost.asymptotic(spark, [(8, 1024, 9, 1)]).first().vote == 10.0
 
 
+def without(sf, folder, condition):
+    """A copy of the tables' lines without those that meet the condition."""
+    duckdb.connect().execute(f"COPY (SELECT * FROM '{sf}/lineitem.parquet' WHERE NOT ({condition})) TO '{folder}/lineitem.parquet'")
+    return str(folder)
+
+
+def test_cost_model_follows_the_lines(spark, sf, tmp_path):
+    fewer = without(sf, tmp_path, "l_returnflag = 'R' OR l_orderkey % 64 = 5 OR year(l_shipdate) < 1998")
+    grid = lambda folder: {(r.n, r.r, r.p) for r in QUERIES["asymptotic"](spark, folder).collect()}
+    assert {n for n, _, _ in grid(fewer)} == {4, 28} and {n for n, _, _ in grid(sf)} == {6, 42}
+    assert max(r for _, r, _ in grid(fewer)) < max(r for _, r, _ in grid(sf)) and {p for _, _, p in grid(fewer)} > {16, 63}
+
+
 STRUCTURE = ["segment", "pos", "depth", "reps", "mult", "site", "op", "n_ranks", "ranks", "times"]
 
 
