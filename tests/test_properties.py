@@ -296,6 +296,12 @@ def test_cost_model_follows_the_lines(spark, sf, tmp_path):
     assert max(r for _, r, _ in grid(fewer)) < max(r for _, r, _ in grid(sf)) and {p for _, _, p in grid(fewer)} > {16, 63}
 
 
+def test_merge_comparisons_follow_the_lines(spark, sf, tmp_path):
+    fewer = without(sf, tmp_path, "l_returnflag = 'R' OR l_orderkey % 64 = 5")
+    rows = QUERIES["merge_ops"](spark, fewer).orderBy("p").collect()
+    assert [(r.p, r.unclustered, r.leads) for r in rows][:2] == [(16, 16 * 15, 16 * 8), (63, 16 * 62, 16 * 8)]
+
+
 STRUCTURE = ["segment", "pos", "depth", "reps", "mult", "site", "op", "n_ranks", "ranks", "times"]
 
 
