@@ -71,13 +71,18 @@ def test_space_of_a_program(spark, sf):
 
 def test_overheads(spark, sf):
     rows = {(r.n, r.p, r.markers): r for r in QUERIES["program_overhead"](spark, sf).collect()}
+    sizes, ranks, (few, many) = (sorted({k[i] for k in rows}) for i in range(3))
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet")
+    kinds = [lines.select("l_returnflag", "l_linestatus", *more).distinct().count() for more in ([], ["l_linenumber"], ["l_quantity"])]
+    assert sizes == sorted(kinds) and ranks == sorted(lines.selectExpr(f"l_orderkey % {d} AS r").distinct().count() for d in (16, 64, 256, 1024))
+    assert few == lines.selectExpr("year(l_shipdate) AS y").distinct().count() and len(rows) == 24
     for (n, p, m), r in rows.items():
         assert r.online > r.finalize_only  # several markers cost more than one clustering
-        if m == 10:
-            assert rows[n, p, 250].online > r.online
-    assert rows[6, 16, 10].unclustered < rows[6, 16, 10].online  # tiny traces on few ranks
-    assert rows[400, 1024, 10].unclustered_total > 30 * rows[400, 1024, 10].online_total
-    ratio = [rows[400, p, 10].unclustered_total / rows[400, p, 10].online_total for p in (16, 64, 256, 1024)]
+        if m == few:
+            assert rows[n, p, many].online > r.online
+    assert rows[sizes[0], ranks[0], few].unclustered < rows[sizes[0], ranks[0], few].online  # tiny traces on few ranks
+    assert rows[sizes[-1], ranks[-1], few].unclustered_total > 30 * rows[sizes[-1], ranks[-1], few].online_total
+    ratio = [rows[sizes[-1], p, few].unclustered_total / rows[sizes[-1], p, few].online_total for p in ranks]
     assert ratio == sorted(ratio)
 
 
