@@ -302,6 +302,13 @@ def test_merge_comparisons_follow_the_lines(spark, sf, tmp_path):
     assert [(r.p, r.unclustered, r.leads) for r in rows][:2] == [(16, 16 * 15, 16 * 8), (63, 16 * 62, 16 * 8)]
 
 
+def test_two_phases_follow_the_lines(spark, sf, tmp_path):
+    states = lambda folder: "".join(r.state[0] for r in QUERIES["w31_two_phase"](spark, folder).orderBy("marker").collect())
+    assert states(sf) == 2 * ("AC" + 12 * "L") + "F"
+    fewer = without(sf, tmp_path, "l_shipdate >= '1999-01-01' OR (l_suppkey % 4 = 1 AND l_returnflag = 'A' AND year(l_shipdate) = 1996)")
+    assert states(fewer) == "ACLL" + "ACLL" + "ACLLLL" + "AC" + "F"
+
+
 STRUCTURE = ["segment", "pos", "depth", "reps", "mult", "site", "op", "n_ranks", "ranks", "times"]
 
 
