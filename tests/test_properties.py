@@ -9,6 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from phasetrace.functions import lineage
+from phasetrace.functions.digest import site_digest
 from phasetrace.operators import accuracy, cluster, cost, engine, phase, ranklist, replay, rsd, signature, vote
 from phasetrace.plans import fixtures as fx
 from phasetrace.plans.oracles import ORACLES
@@ -153,7 +154,7 @@ def test_ranks_that_do_the_same_collapse(spark):
 
 
 def test_wide_digests_wrap(spark):
-    from phasetrace.functions.digest import site_digest, weighted
+    from phasetrace.functions.digest import weighted
 
     rows = spark.range(40).select(F.col("id").cast("string").alias("op"), (F.col("id") + 1).alias("n")).select(site_digest(F.col("op"), 64).alias("site"), "n")
     for r in rows.withColumn("w", weighted(F.col("site"), F.col("n"), 64)).collect():
@@ -309,6 +310,19 @@ def test_two_phases_follow_the_lines(spark, sf, tmp_path):
     assert states(fewer) == "ACLL" + "ACLL" + "ACLLLL" + "AC" + "F"
 
 
+def test_nested_loops_hold_every_event(spark, sf):
+    """Unfolded, each user's rows are the events in order, a purchase with its barrier; they fold, and loops stand within loops."""
+    send, recv, barrier = (r.d for r in spark.createDataFrame([(0, "send"), (1, "recv"), (2, "barrier")], "i int, op string").select("i", site_digest(F.col("op")).alias("d")).orderBy("i").collect())
+    want = {}
+    for r in spark.read.parquet(f"{sf}/events.parquet").orderBy("ts", "event_id").collect():
+        want.setdefault(r.user_id, []).extend([send, recv, barrier] if r.event_type == "purchase" else [send, recv])
+    rows = QUERIES["w32_nested"](spark, sf).orderBy("rank", "pos").collect()
+    got = {u: rsd.unfold([(r.depth, r.reps, r.site) for r in rows if r["rank"] == u]) for u in want}
+    assert got == want and {r["rank"] for r in rows} == set(want)
+    assert sum(r.mult for r in rows if r.site is not None) == sum(map(len, want.values())) and len(rows) < 0.7 * sum(map(len, want.values()))
+    assert max(r.depth for r in rows) >= 2
+
+
 STRUCTURE = ["segment", "pos", "depth", "reps", "mult", "site", "op", "n_ranks", "ranks", "times"]
 
 
